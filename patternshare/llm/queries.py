@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import materialise, mixing, tokens, warc
+from . import langid, materialise, mixing, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -18,6 +18,12 @@ def op1_token_shards(spark: SparkSession, d: str) -> DataFrame:
     return materialise.training_order(table(spark, d, "documents"))
 
 
+def op3_language_id(spark: SparkSession, d: str) -> DataFrame:
+    docs = table(spark, d, "documents")
+    found = langid.detect(docs.select("doc_id", "text"), langid.learn(docs))
+    return found.select("doc_id", langid.held_out_column().alias("held_out"), "found.lang_pred", "found.score")
+
+
 def op4_source_mix(spark: SparkSession, d: str) -> DataFrame:
     mixed = mixing.mix(table(spark, d, "documents").select("doc_id", "text", "source"))
     return mixed.select("doc_id", F.col("mix_size").alias("size"), F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), F.col("mix_taken").alias("taken"), F.col("mix_finish").alias("finish")).orderBy("finish", "doc_id").drop("finish")

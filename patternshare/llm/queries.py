@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import langid, materialise, mixing, tokens, warc
+from . import jaccard, langid, materialise, mixing, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -29,6 +29,10 @@ def op4_source_mix(spark: SparkSession, d: str) -> DataFrame:
     return mixed.select("doc_id", F.col("mix_size").alias("size"), F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), F.col("mix_taken").alias("taken"), F.col("mix_finish").alias("finish")).orderBy("finish", "doc_id").drop("finish")
 
 
+def op5_shingle_join(spark: SparkSession, d: str) -> DataFrame:
+    return jaccard.classes(table(spark, d, "documents"))
+
+
 def op8_warc_round_trip(spark: SparkSession, d: str) -> DataFrame:
     return warc.round_trip(table(spark, d, "pages")).drop("url", "payload")
 

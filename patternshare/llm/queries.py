@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import jaccard, langid, materialise, mixing, tokens, warc
+from . import decontam, jaccard, langid, materialise, mixing, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -37,6 +37,10 @@ def op8_warc_round_trip(spark: SparkSession, d: str) -> DataFrame:
     return warc.round_trip(table(spark, d, "pages")).drop("url", "payload")
 
 
+def op9_benchmark_leaks(spark: SparkSession, d: str) -> DataFrame:
+    return decontam.leaks(table(spark, d, "documents").select("doc_id", "text"), table(spark, d, "benchmark"))
+
+
 def op10_token_counts(spark: SparkSession, d: str) -> DataFrame:
     return tokens.count_tokens(table(spark, d, "documents"))
 

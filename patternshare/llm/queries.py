@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, jaccard, langid, materialise, mixing, tokens, warc
+from . import decontam, embedding, jaccard, langid, materialise, mixing, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op1_token_shards(spark: SparkSession, d: str) -> DataFrame:
     return materialise.training_order(table(spark, d, "documents"))
 
 
+def op2_embedding_links(spark: SparkSession, d: str) -> DataFrame:
+    return embedding.near_duplicates(table(spark, d, "embeddings"))
+
+
 def op3_language_id(spark: SparkSession, d: str) -> DataFrame:
     docs = table(spark, d, "documents")
     found = langid.detect(docs.select("doc_id", "text"), langid.learn(docs))
@@ -64,8 +68,16 @@ SELECT doc_id, size, source_size, target,
 FROM o
 """
 
-OP8_SQL = None
+OP2_SQL = """
+WITH RECURSIVE e AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+f AS (SELECT * FROM e WHERE label IS NOT NULL AND v IS NOT NULL AND len(list_filter(v, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0 AND len(list_filter(v, lambda x: x <> 0)) > 0),
+l AS (SELECT a.vec_id AS a, b.vec_id AS b FROM f a JOIN f b ON a.label = b.label AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.v, b.v) >= 0.93),
+r(a, b) AS (SELECT vec_id, vec_id FROM e UNION SELECT r.a, l.b FROM r JOIN l ON r.b = l.a),
+c AS (SELECT a, min(b) AS m FROM r GROUP BY a),
+n AS (SELECT a, count(*) AS n FROM l GROUP BY a)
+SELECT e.vec_id, coalesce(n.n, 0) AS n_links, c.m AS component_id, e.vec_id = c.m AS kept FROM e JOIN c ON e.vec_id = c.a LEFT JOIN n ON e.vec_id = n.a
+"""
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_source_mix": OP4_SQL}
+    return {"op2_embedding_links": OP2_SQL, "op4_source_mix": OP4_SQL}

@@ -37,7 +37,8 @@ def source_targets(sums: DataFrame, weights: Sequence[float], share: float, max_
     s = s.withColumn("r", F.col("cap") / F.col("weight"))
     upto = Window.orderBy("r", "sk").rowsBetween(Window.unboundedPreceding, 0)
     s = s.withColumn("full", F.sum("cap").over(upto) + F.col("r") * (F.col("all_w") - F.sum("weight").over(upto)) <= F.col("budget"))
-    rest = (F.col("budget") - F.sum(F.when(F.col("full"), F.col("cap")).otherwise(0.0)).over(every)) / F.sum(F.when(F.col("full"), 0.0).otherwise(F.col("weight"))).over(every)
+    over = F.col("budget") - F.sum(F.when(F.col("full"), F.col("cap")).otherwise(0.0)).over(every)
+    rest = F.try_divide(over, F.sum(F.when(F.col("full"), 0.0).otherwise(F.col("weight"))).over(every))
     return s.select("sk", "source_size", "weight", F.when(F.col("full"), F.col("cap")).otherwise(F.col("weight") * rest).alias("target"))
 
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, embedding, jaccard, langid, materialise, mixing, tokens, warc
+from . import decontam, embedding, html, jaccard, langid, materialise, mixing, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -37,6 +37,10 @@ def op5_shingle_join(spark: SparkSession, d: str) -> DataFrame:
     return jaccard.classes(table(spark, d, "documents"))
 
 
+def op7_main_text(spark: SparkSession, d: str) -> DataFrame:
+    return html.extract(table(spark, d, "pages"))
+
+
 def op8_warc_round_trip(spark: SparkSession, d: str) -> DataFrame:
     return warc.round_trip(table(spark, d, "pages")).drop("url", "payload")
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, embedding, html, jaccard, langid, materialise, mixing, tokens, warc
+from . import decontam, embedding, html, jaccard, langid, materialise, mixing, quality, tokens, warc
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -37,6 +37,11 @@ def op5_shingle_join(spark: SparkSession, d: str) -> DataFrame:
     return jaccard.classes(table(spark, d, "documents"))
 
 
+def op6_quality(spark: SparkSession, d: str) -> DataFrame:
+    docs = table(spark, d, "documents")
+    return quality.score(docs, quality.fit(docs, table(spark, d, "labels")))
+
+
 def op7_main_text(spark: SparkSession, d: str) -> DataFrame:
     return html.extract(table(spark, d, "pages"))
 

@@ -1,7 +1,57 @@
-"""Corpus pipeline (being built)."""
-ORACLE_SQL = None
-STAGES = []
+"""Corpus pipeline: language ID, n-gram Jaccard join, benchmark decontamination, source mixing, token-ID output.
 
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame, which run() writes as Parquet in the shared folder and reads
+again as the next stage's docs.  All stages but the last return the columns of documents.  Stages hold for nulls, empty
+tables and repeated rows as the operators' docstrings say; extra columns are kept by all stages but the last.
+"""
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from patternshare.llm import decontam, jaccard, langid, materialise, mixing
+from patternshare.llm.common import Workspace
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose text has letters (language ID rejects the others as und)."""
+    found = langid.detect(docs, langid.learn(docs), as_col="pipeline_found")
+    return found.where(F.col("pipeline_found.lang_pred") != "und").select(*[found[f"`{c}`"] for c in docs.columns])
+
+
+def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies: that whose doc_id names the group.  Of rows that repeat it, one stays."""
+    named = jaccard.classes(docs).where("doc_id is not null and component_id = doc_id").select(F.col("doc_id").alias("pipeline_id")).distinct()
+    kept = docs.join(named, docs.doc_id == named.pipeline_id, "left_semi")
+    return kept.dropDuplicates(["doc_id"])
+
+
+def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no passage of the benchmark."""
+    leaks = decontam.leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    leaked = Workspace(spark, "leaked").save(leaks.select(F.col("doc_id").alias("pipeline_id")).distinct(), "ids")
+    return docs.join(leaked, docs.doc_id == leaked.pipeline_id, "left_anti")
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The documents that the mix takes, whole, as often as it passes over them."""
+    return mixing.repeat_taken(mixing.mix(docs), docs.columns)
+
+
+def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every training sequence at its slot."""
+    return materialise.training_order(docs)
+
+
+STAGES = [("language ID", language), ("n-gram Jaccard join", near_copies), ("benchmark decontamination", without_leaks), ("mixing sources to target weights", mix), ("token-ID output", token_ids)]
+
+ORACLE_SQL = None  # language ID and tokens can't be told in SQL; tests/llm hold the stages against brute force
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ws = Workspace(spark, "pipeline")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        docs = ws.save(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -21,10 +21,11 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: that whose doc_id names the group.  Of rows that repeat it, one stays."""
+    """One document of each group of near copies: that whose doc_id names the group.  Of rows that repeat it, one stays; rows
+    without doc_id stay, as no group can be named after them."""
     named = jaccard.classes(docs).where("doc_id is not null and component_id = doc_id").select(F.col("doc_id").alias("pipeline_id")).distinct()
     kept = docs.join(named, docs.doc_id == named.pipeline_id, "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    return kept.dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null"))
 
 
 def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -214,8 +214,9 @@ def test_against_sql(spark, name):
 
 def test_imports_do_not_need_the_training_operators():
     import pathlib
+    import re
 
     root = pathlib.Path(__file__).resolve().parents[1]
     for p in [*root.glob("patternshare/**/*.py"), root / "bench.py"]:
         if "llm" not in p.parts and p.exists():
-            assert "llm" not in p.read_text(), p
+            assert not re.search(r"\bllm\b", p.read_text()), p

@@ -386,6 +386,8 @@ def leaks_by_hand(docs, items):
         w = plain(t)
         for k, s in items:
             v = plain(s)
+            if len(v) < 5 and w != v:  # a short item matches a text of just its words
+                continue
             for a in range(max(1, len(w) - len(v) + 1)):
                 x, y = grams(w[a : a + len(v)]), grams(v)
                 if x and y and (sim := sum((x & y).values()) / sum((x | y).values())) >= 0.75:

@@ -88,5 +88,39 @@ SELECT e.vec_id, coalesce(n.n, 0) AS n_links, c.m AS component_id, e.vec_id = c.
 """
 
 
+OP5_SQL = r"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+g AS (SELECT DISTINCT doc_id, array_to_string(w[i : i + 4], ' ') AS g FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM w WHERE len(w) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS k FROM g x JOIN g y ON x.g = y.g AND x.doc_id <> y.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN n x ON a = x.doc_id JOIN n y ON b = y.doc_id WHERE 100 * k >= 75 * (x.n + y.n - k)),
+r(a, b) AS (SELECT doc_id, doc_id FROM w UNION SELECT r.a, l.b FROM r JOIN l ON r.b = l.a),
+c AS (SELECT a, min(b) AS m FROM r GROUP BY a)
+SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, c.m AS component_id FROM w JOIN c ON w.doc_id = c.a LEFT JOIN n ON w.doc_id = n.doc_id
+"""
+
+OP8_SQL = """
+WITH d AS (SELECT page_id, coalesce(html, '') AS h, upper(sha1(coalesce(html, ''))) AS x, max(page_id) OVER (PARTITION BY coalesce(html, '')) AS last FROM pages),
+v AS (SELECT *, list_transform(range(0, 8), lambda k: CAST('0x' || substr(x, k * 5 + 1, 5) AS BIGINT)) AS parts FROM d)
+SELECT page_id, CAST(strlen(h) AS BIGINT) AS payload_bytes,
+       array_to_string(list_transform(parts, lambda b: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (b >> 15) % 32 + 1, 1) || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (b >> 10) % 32 + 1, 1) || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (b >> 5) % 32 + 1, 1) || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', b % 32 + 1, 1)), '') AS payload_digest,
+       CASE WHEN page_id = last THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> last THEN last END AS refers_to
+FROM v
+"""
+
+OP9_SQL = r"""
+WITH t AS (SELECT 'd' AS kind, doc_id AS id, text FROM documents UNION ALL SELECT 'b', item_id, text FROM benchmark),
+w AS (SELECT kind, id, w, len(w) AS n FROM (SELECT kind, id, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}]+') AS w FROM t) WHERE len(w) > 0),
+g AS (SELECT kind, id, n, i - 1 AS pos, array_to_string(CASE WHEN n >= 5 THEN w[i : i + 4] ELSE w END, ' ') AS g FROM (SELECT *, unnest(range(1, greatest(n - 4, 1) + 1)) AS i FROM w)),
+h AS (SELECT DISTINCT d.id AS doc_id, b.id AS item_id, b.n AS len, greatest(0, least(d.pos - b.pos, d.n - b.n)) AS start FROM g d JOIN g b ON d.g = b.g WHERE d.kind = 'd' AND b.kind = 'b'),
+x AS (SELECT h.doc_id, h.item_id, h.start, h.len, g.g, count(*) AS k FROM h JOIN g ON g.kind = 'd' AND g.id = h.doc_id AND (CASE WHEN least(h.len, g.n - h.start) >= 5 THEN g.n >= 5 AND g.pos >= h.start AND g.pos <= h.start + least(h.len, g.n - h.start) - 5 ELSE g.n < 5 END) GROUP BY ALL),
+y AS (SELECT id AS item_id, g, count(*) AS k FROM g WHERE kind = 'b' GROUP BY ALL),
+s AS (SELECT x.doc_id, x.item_id, x.start, x.len, sum(least(x.k, coalesce(y.k, 0))) AS common, sum(x.k) AS mine FROM x LEFT JOIN y ON x.item_id = y.item_id AND x.g = y.g GROUP BY ALL),
+z AS (SELECT s.doc_id, s.item_id, s.start, s.len, CAST(common AS DOUBLE) / (mine + o.k - common) AS similarity FROM s JOIN (SELECT item_id, sum(k) AS k FROM y GROUP BY 1) o ON s.item_id = o.item_id),
+m AS (SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY similarity DESC, start) AS r FROM z WHERE similarity >= 0.75)
+SELECT m.doc_id, m.item_id, m.similarity, m.start AS start_word, CAST(least(m.len, d.n - m.start) AS INT) AS n_words FROM m JOIN w d ON d.kind = 'd' AND d.id = m.doc_id WHERE r = 1
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op2_embedding_links": OP2_SQL, "op4_source_mix": OP4_SQL}
+    return {"op2_embedding_links": OP2_SQL, "op4_source_mix": OP4_SQL, "op5_shingle_join": OP5_SQL, "op8_warc_round_trip": OP8_SQL, "op9_benchmark_leaks": OP9_SQL}

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from .common import WHITE, text_buffers, word_hashes
 
-BUCKETS, META = 1024, 256
+HASHES, KEPT, META = 1 << 15, 1024, 256
 _CLASS = np.zeros((256, 4), np.float32)
 _CLASS[65:91, 0] = 1
 _CLASS[48:58, 1] = 1
@@ -25,17 +25,14 @@ _CLASS[[b for b in range(33, 127) if not chr(b).isalnum()], 2] = 1
 _CLASS[WHITE, 3] = 1
 
 
-def text_features(column: pa.Array) -> np.ndarray:
-    """Of every whole text: log counts of hashed words, scaled to length one, and nine ratios of its form."""
-    out = []
+def parts(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """Of every whole text: (document, hashed word, how often) of its words, and nine ratios of its form."""
     for _, data, starts, ends in text_buffers(column):
         n = len(starts)
         h, w = word_hashes(data, starts, ends)
         words = np.diff(w)
         doc = np.repeat(np.arange(n), words)
-        count = np.bincount(doc * BUCKETS + (h % np.uint64(BUCKETS)).astype(np.int64), minlength=n * BUCKETS).reshape(n, BUCKETS)
-        bag = np.log1p(count).astype(np.float32)
-        bag /= np.maximum(np.linalg.norm(bag, axis=1, keepdims=True), 1)
+        key, count = np.unique(doc * HASHES + (h % np.uint64(HASHES)).astype(np.int64), return_counts=True)
         size = np.maximum(ends - starts, 1)
         form = np.zeros((n, 9), np.float32)
         full = np.flatnonzero(starts < ends)
@@ -48,14 +45,38 @@ def text_features(column: pa.Array) -> np.ndarray:
         if len(h) > 1:
             again = (h[1:] == h[:-1]) & (doc[1:] == doc[:-1])
             same = np.bincount(doc[1:][again], minlength=n)
-        own = _distinct(doc, h, n)
         form[:, 4] = np.log1p(size) / 10
         form[:, 5] = size / safe / 20
-        form[:, 6] = own / safe
+        form[:, 6] = _distinct(doc, h, n) / safe
         form[:, 7] = same / safe
         form[:, 8] = words == 0
-        out.append(np.concatenate([bag, form * 4], 1))
-    return np.concatenate(out) if out else np.zeros((0, BUCKETS + 9), np.float32)
+        yield key // HASHES, key % HASHES, count, form * 4
+
+
+def dense(doc: np.ndarray, bucket: np.ndarray, count: np.ndarray, form: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """Rows of log counts of the buckets that have a place (-1: none), divided by the length of all log counts, beside form."""
+    n = len(form)
+    value = np.log1p(count)
+    length = np.sqrt(np.bincount(doc, value**2, n))
+    at = place[bucket]
+    keep = at >= 0
+    bag = np.bincount(doc[keep] * KEPT + at[keep], value[keep], n * KEPT).reshape(n, KEPT)
+    return np.concatenate([(bag / np.maximum(length, 1)[:, None] * 4).astype(np.float32), form], 1)
+
+
+def informative(doc: np.ndarray, bucket: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Places of the KEPT buckets whose presence tells most about the label among the labelled documents, by the deviation of
+    its rate between the labels; -1 for the others."""
+    place = np.full(HASHES, -1, np.int64)
+    if len(y):
+        ones = y > 0.5
+        seen = [np.bincount(bucket[ones[doc] == side], minlength=HASHES) for side in (True, False)]
+        n = [max(1, int(ones.sum())), max(1, int((~ones).sum()))]
+        p = (seen[0] + seen[1] + 1) / (n[0] + n[1] + 2)
+        z = np.abs(seen[0] / n[0] - seen[1] / n[1]) / np.sqrt(p * (1 - np.minimum(p, 0.999)) * (1 / n[0] + 1 / n[1]))
+        best = np.argsort(-z, kind="stable")[:KEPT]
+        place[np.sort(best)] = np.arange(len(best))
+    return place
 
 
 def _distinct(doc: np.ndarray, h: np.ndarray, n: int) -> np.ndarray:
@@ -101,7 +122,9 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
 
 
 class CoTrained:
-    """Two views, their calibrations and their combination, for one label."""
+    """Two views, their calibrations and their combination, for one label; place: the buckets that its text view looks at."""
+
+    place: np.ndarray
 
     def __init__(self, text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool_text: np.ndarray, pool_meta: np.ndarray, rounds: int = 4, per_round: int = 150, sure: float = 0.95):
         self.prior = float(y.mean()) if len(y) else 0.5
@@ -166,19 +189,35 @@ def fit(docs: DataFrame, labels: DataFrame, targets: tuple[str, ...] = ("quality
         for b in batches:
             for lo in range(0, b.num_rows, 256):
                 part = b.slice(lo, 256)
-                t = text_features(part.column(0)).astype(np.float16)
+                words, counts, forms = [], [], []
+                for doc, bucket, count, form in parts(part.column(0)):
+                    cuts = np.searchsorted(doc, np.arange(len(form) + 1))
+                    for i in range(len(form)):
+                        words.append(bucket[cuts[i] : cuts[i + 1]].astype(np.uint16).tobytes())
+                        counts.append(np.minimum(count[cuts[i] : cuts[i + 1]], 65535).astype(np.uint16).tobytes())
+                        forms.append(form[i].tobytes())
                 m = meta_features(*(part.column(k).to_pylist() for k in (1, 2, 3))).astype(np.float16)
-                yield pa.RecordBatch.from_arrays([pa.array([x.tobytes() for x in t], pa.binary()), pa.array([x.tobytes() for x in m], pa.binary()), *part.columns[4:]], names=["t", "m", "id", *targets])
+                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.binary()) for x in (words, counts, forms, [x.tobytes() for x in m])), *part.columns[4:]], names=["w", "c", "f", "m", "id", *targets])
 
-    got = rows.select(F.col("text").cast("string"), "lang", "source", "n_chars", "doc_id", *[F.col(t).cast("int").alias(t) for t in targets]).mapInArrow(features, "t binary, m binary, id long, " + ", ".join(f"{t} int" for t in targets)).collect()
-    got.sort(key=lambda r: (r["id"] is None, r["id"] or 0, r["t"]))
-    text = np.array([np.frombuffer(r["t"], np.float16) for r in got], np.float32).reshape(len(got), BUCKETS + 9)
+    got = rows.select(F.col("text").cast("string"), "lang", "source", "n_chars", "doc_id", *[F.col(t).cast("int").alias(t) for t in targets]).mapInArrow(features, "w binary, c binary, f binary, m binary, id long, " + ", ".join(f"{t} int" for t in targets)).collect()
+    got.sort(key=lambda r: (r["id"] is None, r["id"] or 0, r["w"]))
+    doc = np.repeat(np.arange(len(got)), [len(r["w"]) // 2 for r in got])
+    bucket, count = (np.frombuffer(b"".join(r[c] for r in got), np.uint16).astype(np.int64) for c in ("w", "c"))
+    form = np.array([np.frombuffer(r["f"], np.float32) for r in got], np.float32).reshape(len(got), 9)
     meta = np.array([np.frombuffer(r["m"], np.float16) for r in got], np.float32).reshape(len(got), META + 3)
     out = {}
     for t in targets:
         y = np.array([-1 if r[t] is None else r[t] for r in got], np.float64)
         free = np.array([all(r[x] is None for x in targets) for r in got], bool)
-        out[t] = CoTrained(text[y >= 0], meta[y >= 0], y[y >= 0], text[free], meta[free])
+        told = np.flatnonzero(y >= 0)
+        fits = told[np.arange(len(told)) % 4 != 0]  # the others calibrate
+        rank = np.full(len(got), -1)
+        rank[fits] = np.arange(len(fits))
+        mine = rank[doc] >= 0
+        place = informative(rank[doc[mine]], bucket[mine], y[fits])
+        text = dense(doc, bucket, count, form, place)
+        out[t] = CoTrained(text[told], meta[told], y[told], text[free], meta[free])
+        out[t].place = place
     return out
 
 
@@ -196,9 +235,14 @@ def score(docs: DataFrame, models: dict[str, CoTrained], floor: float = 0.5, tox
         for b in batches:
             for lo in range(0, b.num_rows, 256):
                 part = b.slice(lo, 256)
-                t, meta = text_features(part.column(1)), meta_features(*(part.column(k).to_pylist() for k in (2, 3, 4)))
-                q = m["quality"].scores(t, meta)
-                x = m["toxic"].scores(t, meta)[:, 0] if "toxic" in m else np.zeros(len(q))
-                yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(q[:, k].astype(np.float64)) for k in range(3)), pa.array(x.astype(np.float64)), pa.array((q[:, 0] >= floor) & (x < toxic_floor))], names=["doc_id", "quality", "text_view", "meta_view", "toxic", "keep"])
+                meta = meta_features(*(part.column(k).to_pylist() for k in (2, 3, 4)))
+                q, x, at = np.zeros((len(meta), 3)), np.zeros(len(meta)), 0
+                for piece in parts(part.column(1)):
+                    rows = slice(at, at + len(piece[3]))
+                    at = rows.stop
+                    q[rows] = m["quality"].scores(dense(*piece, m["quality"].place), meta[rows])
+                    if "toxic" in m:
+                        x[rows] = m["toxic"].scores(dense(*piece, m["toxic"].place), meta[rows])[:, 0]
+                yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(q[:, k]) for k in range(3)), pa.array(x), pa.array((q[:, 0] >= floor) & (x < toxic_floor))], names=["doc_id", "quality", "text_view", "meta_view", "toxic", "keep"])
 
     return docs.select("doc_id", F.col("text").cast("string"), "lang", "source", "n_chars").mapInArrow(run, "doc_id long, quality double, text_view double, meta_view double, toxic double, keep boolean")

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from .common import Workspace
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
-ATTRIBUTE = re.compile(r"""(class|id|role|hidden|aria-hidden|style)\b(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
+ATTRIBUTE = re.compile(r"""(?<![\w-])(class|id|role|hidden|aria-hidden|style)\b(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
 # fixed values: element names of HTML by their kind
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp noframes noembed iframe noscript".split())
@@ -51,7 +51,7 @@ def attributes(raw: str) -> tuple[str, bool]:
     for key, value in ATTRIBUTE.findall(raw):
         key, value = key.lower(), value.strip("\"'").lower()
         if key in ("hidden",) or key == "aria-hidden" and value == "true" or key == "style" and "display:none" in value.replace(" ", ""):
-            other = other or key != "aria-hidden" and True
+            other = other or key != "aria-hidden"
         elif key in ("class", "id", "role"):
             names.append(re.sub(r"\d+", "#", value))
             for token in value.split():
@@ -111,6 +111,9 @@ def parse(html: str) -> Node:
         names, other = attributes(m[3]) if m[3].strip("/ ") else ("", False)
         if tag == "body" or tag == "html" or tag == "main":
             other = False
+        if tag == "main" or tag == "article" and not other:  # what holds the article is a frame, whatever it is called
+            for x in stack:
+                x.other = x.other and (x.tag in DROP or bool(COMMENTISH.search(x.name)))
         node = Node(tag, f"{tag}.{names}" if names else tag, other or tag in DROP)
         stack[-1].parts.append(node)
         if tag in RAW:

@@ -320,7 +320,7 @@ PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{{}}</style><script
 def test_main_text():
     text = html.main_text(html.parse(PAGE.format("more")))
     assert text == "Title & more\n\nOne two three boldx\n\nNext é 一\n\na\n\nb\n\nGet our letter\n\n1\n\n2"
-    for page, want in [("", ""), ("plain\n text", "plain text"), ("<p>a<p>b", "a\n\nb"), ("<div>a<div>b</div>c</div>", "a\n\nb\n\nc"), ("<<>", "<<>"), ("<article>x", "x"), ("<!-- a", ""), ("<p>a<!-- <p>no --> b", "a b"), ("<body><script>x", "")]:
+    for page, want in [("", ""), ("plain\n text", "plain text"), ("<p>a<p>b", "a\n\nb"), ("<div>a<div>b</div>c</div>", "a\n\nb\n\nc"), ("<<>", "<<>"), ("<article>x", "x"), ("<!-- a", ""), ("<p>a<!-- <p>no --> b", "a b"), ("<body><script>x", ""), ('<div class="has-sidebar"><article><p data-id="ad">t</article><div class="sidebar">s</div></div>', "t"), ('<article>a<section class="comments"><article>c</article></section>', "a"), ('<p hidden>no</p><p style="display: none">no</p><p class="body-text">y', "y")]:
         assert html.main_text(html.parse(page)) == want, page
 
 

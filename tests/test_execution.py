@@ -199,7 +199,7 @@ def test_streams(spark, tmp_path):
     assert len(got.plans) == 1 and got.plans[0].n_queries == 1
 
 
-@pytest.mark.parametrize("name", ["bgp_chain", "optional_people", "shared_A3", "predicate_histogram", "synthetic_predicates", "layout_property"])
+@pytest.mark.parametrize("name", ["bgp_chain", "optional_people", "shared_A3", "predicate_histogram", "synthetic_predicates", "layout_property", "last_order_of_events", "parts_near_in_price", "orders_by_sets", "data_size"])
 def test_against_sql(spark, name):
     import glob
     import os
@@ -212,6 +212,15 @@ def test_against_sql(spark, name):
     assert rows(df) == sorted(want, key=str)
 
 
+def test_range_and_as_of_joins(spark):
+    from patternshare.functions.joins import as_of_join, range_join
+
+    left = spark.createDataFrame([(1, "a", 5.0), (2, "a", 19.0), (3, "b", 5.0), (4, None, 5.0)], "id int, k string, at double")
+    right = spark.createDataFrame([("a", 0.0, 6.0), ("a", 18.5, 45.0), ("b", 6.0, 9.0), ("a", 9.0, 1.0)], "k string, lo double, hi double")
+    assert rows(range_join(left, right, "at", "lo", "hi", 10, ["k"]).select("id", "lo")) == [(1, 0.0), (2, 18.5)]
+    assert rows(as_of_join(left, right, "k", "at", "lo", ["hi"]).select("id", "hi")) == [(1, 6.0), (2, 45.0), (3, None), (4, None)]
+
+
 def test_imports_do_not_need_the_training_operators():
     import pathlib
     import re

@@ -1,7 +1,8 @@
 """Benchmark decontamination in DataFrame functions only.
 
-Every benchmark item is compared with windows of its own length in words.  A window that is similar enough shares a shingle
-with the item, so windows are laid where document and item share one, aligned by it.  Each window and item gets a 64-bit
+Every benchmark item is compared with windows of its own length in words, wherever they begin.  A window that is similar
+enough holds a least number of the item's shingles, in whatever order, so starts whose windows hold fewer are left out (the
+bound is exact, none that passes is lost).  Each window and item gets a 64-bit
 SimHash of its shingles, weighted by how often they occur; multi-index blocks find every pair within the radius (two words
 of 64 bits within radius r differ by at most r // 8 bits in one of 8 bytes, and items are indexed under all bytes that near);
 pairs within the radius are verified by exact weighted Jaccard similarity (sum of least over sum of greatest counts).
@@ -51,6 +52,23 @@ def similarity(a: str, b: str) -> str:
     return f"({both} / (size({a}) + size({b}) - {both}))"
 
 
+def least_common(a: str, b: str, threshold: float) -> str:
+    """SQL of the fewest shingles that a and b shingles have in common at a similarity of threshold."""
+    return f"greatest(1, cast(ceil({threshold}D * ({a} + {b}) / {1 + threshold}D - 1e-9D) AS int))"
+
+
+def starts(at: str, need: str, n: str, w: str, own: str) -> str:
+    """SQL of the starts of windows of w words (own shingles) of n that hold need of the sorted positions at or more.
+
+    need neighbours from the j-th on are in the windows that begin between the last one's position - own + 1 and the j-th's;
+    starts up to the position before the j-th were told by the neighbours before.
+    """
+    last = f"greatest(0, {n} - {w})"
+    low = f"greatest(0, get({at}, j + {need} - 1) - {own} + 1, IF(j = 0, 0, least(get({at}, j - 1), {last}) + 1))"
+    high = f"least(get({at}, j), {last})"
+    return f"CASE WHEN size({at}) >= {need} THEN flatten(transform(sequence(0, size({at}) - {need}), j -> IF({low} <= {high}, sequence({low}, {high}), cast(array() AS array<int>)))) ELSE cast(array() AS array<int>) END"
+
+
 def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.75, size: int = 5, radius: int = 23, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", broadcast_rows: int = 1_000_000) -> DataFrame:
     """(id, item, similarity, start_word, n_words): each document and benchmark item with a window of the item's length whose
     similarity is at least threshold; the best window, the first of equals.
@@ -64,29 +82,32 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.75, size:
     items = benchmark.select(F.col(item_col).alias("item"), hashes(F.col(item_text_col)).alias("h")).where("item is not null and size(h) > 0").withColumn("w", F.size("h"))
     items = items.withColumn("s", F.expr(shingles("h", "0", "w", size))).withColumn("fp", F.expr(simhash("s")))
     items = ws.save(items.select("item", "w", "s", "fp"), "items")
-    grams = items.select("item", "w", F.posexplode("s").alias("at", "gram")).distinct()
+    grams = items.select("item", "w", F.explode("s").alias("gram")).distinct()
     small = grams.count() <= broadcast_rows
     fit = F.broadcast if small else (lambda x: x)
 
-    own = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    own = own.where("id is not null").select("id", hashes(F.col("text")).alias("h"))
-    hits = own.select("id", F.size("h").alias("n"), F.posexplode(F.expr(shingles("h", "0", "size(h)", size))).alias("pos", "gram")).join(fit(grams), "gram")
-    windows = hits.selectExpr("id", "item", "w", "greatest(0, least(pos - at, n - w)) first").distinct()
+    own = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null")
+    hashed = lambda rows: rows.select("id", hashes(F.col("text")).alias("h")).withColumn("n", F.size("h")).withColumn("row", F.xxhash64("h"))
+    hits = hashed(own).select("id", "row", "n", F.posexplode(F.expr(shingles("h", "0", "n", size))).alias("pos", "gram")).join(fit(grams), "gram")
+    held = hits.groupBy("id", "row", "n", "item", "w").agg(F.sort_array(F.collect_set("pos")).alias("at"))
+    held = held.withColumn("own", F.expr(f"greatest(1, least(n, w) - {size - 1})")).withColumn("need", F.expr(least_common("own", f"greatest(1, w - {size - 1})", threshold)))
+    windows = held.select("id", "row", "item", "w", F.explode(F.expr(starts("at", "need", "n", "w", "own"))).alias("first"))
     windows = ws.save(windows, "windows")
 
-    texts = own.join(windows, "id").withColumn("n", F.expr("least(w, size(h) - first)")).where("n > 0")
-    seen = texts.select("id", "item", "first", "n", F.expr(shingles("h", "first", "n", size)).alias("v"))
+    texts = hashed(own.join(windows.select("id").distinct(), "id", "left_semi")).distinct().join(windows, ["id", "row"]).withColumn("n", F.expr("least(w, n - first)")).where("n > 0")
+    seen = texts.select("id", "row", "item", "first", "n", F.expr(shingles("h", "first", "n", size)).alias("v"))
     seen = ws.save(seen.withColumn("fp", F.expr(simhash("v"))), "window-prints")
 
     block = "cast(shiftrightunsigned({fp}, 8 * b) & 255L AS int)"
     near = F.array(*map(F.lit, near_bytes(radius)))
     index = items.select("item", "fp", F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b")).select("item", F.col("fp").alias("item_fp"), "b", F.explode(F.transform(near, lambda x: F.expr(block.format(fp="fp")).bitwiseXOR(x))).alias("byte"))
-    probes = seen.select("id", "item", "first", "fp", F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b"))
+    probes = seen.select("id", "row", "item", "first", "fp", F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b"))
     probes = probes.withColumn("byte", F.expr(block.format(fp="fp")))
+    index = fit(index) if items.count() * BLOCKS * len(near_bytes(radius)) <= broadcast_rows else index
     found = probes.join(index, ["item", "b", "byte"]).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp"))) <= radius)
-    found = found.select("id", "item", "first").distinct()
+    found = found.select("id", "row", "item", "first").distinct()
 
-    checked = found.join(seen.drop("fp"), ["id", "item", "first"]).join(fit(items.select("item", "s")), "item")
+    checked = found.join(seen.drop("fp"), ["id", "row", "item", "first"]).join(fit(items.select("item", "s")), "item")
     checked = checked.withColumn("similarity", F.expr(similarity("v", "s"))).where(F.col("similarity") >= threshold)
     best = checked.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("first")).alias("back"), "n")).alias("m"))
     return best.select(F.col("id").alias(id_col), F.col("item").alias(item_col), "m.similarity", (-F.col("m.back")).alias("start_word"), F.col("m.n").alias("n_words"))

@@ -417,6 +417,24 @@ def test_leaks(spark, odd, none):
     assert decontam.leaks(none, b).count() == 0 and decontam.leaks(odd, b.limit(0)).count() == 0 and decontam.leaks(odd, b).count() == 0
 
 
+def test_leaks_of_reordered_passages(spark):
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7))
+    items = [(k, [word() for _ in range(n)]) for k, n in enumerate([59, 59, 45, 40])]
+    docs = []
+    for k, v in items:
+        for at in (0, 17, 80):
+            for cut in (len(v) // 2, 10, len(v) - 12):
+                w = [word() for _ in range(80)]
+                w[at:at] = v[cut:] + v[:cut]
+                docs.append((len(docs), " ".join(w)))
+    docs += [(len(docs), " ".join(items[0][1][30:] + items[0][1][:30])), (0, " ".join(word() for _ in range(90))), (0, " ".join(items[3][1]))]
+    items = [(k, " ".join(v)) for k, v in items]
+    got = {(r["doc_id"], r["item_id"]): r for r in decontam.leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    want = leaks_by_hand(docs, items)
+    assert got.keys() == want.keys() and all(math.isclose(got[k]["similarity"], want[k]) for k in got) and len(got) > 30
+
+
 def test_near_bytes_cover_the_radius():
     near = set(decontam.near_bytes(23))
     rng = random.Random(8)

@@ -41,8 +41,8 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every training sequence at its slot."""
-    return materialise.training_order(docs)
+    """Every training sequence at its slot, in shard files under the shared folder, and the rows read from them."""
+    return materialise.written_order(docs)
 
 
 STAGES = [("language ID", language), ("n-gram Jaccard join", near_copies), ("benchmark decontamination", without_leaks), ("mixing sources to target weights", mix), ("token-ID output", token_ids)]

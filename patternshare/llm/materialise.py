@@ -60,8 +60,12 @@ def training_order(docs: DataFrame, tokenizer: str = "byte_bpe_50k.tiktoken", en
     empty table gives no row.  Ids of all sequences are written once to the shared folder, so that slots don't change when a
     lost executor's work is done again; only a count for each task reaches the driver.
     """
-    spark = docs.sparkSession
-    ws = Workspace(spark, "order")
+    _, out, total = _slotted(docs, Workspace(docs.sparkSession, "order"), tokenizer, end_id, seq_len, rows_per_shard, seed, id_col, text_col)
+    return out.repartitionById(max(1, -(-total // rows_per_shard)), F.col("shard")).sortWithinPartitions("slot")
+
+
+def _slotted(docs: DataFrame, ws: Workspace, tokenizer: str, end_id: int, seq_len: int, rows_per_shard: int, seed: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, int]:
+    """The written table of sequences, its rows with slots (not yet sorted), and how many there are."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, n = TaskContext.get().partitionId(), 0
@@ -96,10 +100,8 @@ def training_order(docs: DataFrame, tokenizer: str = "byte_bpe_50k.tiktoken", en
 
     slot = _slot_udf(starts, total, seed)
     out = sequences.withColumn("slot", slot("part", "nth"))
-    shards = max(1, -(-total // rows_per_shard))
     out = out.withColumn("shard", (F.col("slot") / F.lit(rows_per_shard)).cast("int"))
-    out = out.repartitionById(shards, F.col("shard")).sortWithinPartitions("slot")
-    return out.select("slot", "shard", (F.col("slot") % rows_per_shard).cast("int").alias("shard_row"), (F.col("slot") % rows_per_shard * (2 * seq_len)).alias("byte_offset"), F.col("id").alias(id_col), "window", "n_tokens", "tokens")
+    return sequences, out.select("slot", "shard", (F.col("slot") % rows_per_shard).cast("int").alias("shard_row"), (F.col("slot") % rows_per_shard * (2 * seq_len)).alias("byte_offset"), F.col("id").alias(id_col), "window", "n_tokens", "tokens"), total
 
 
 def _slot_udf(starts: np.ndarray, total: int, seed: int):
@@ -112,6 +114,59 @@ def _slot_udf(starts: np.ndarray, total: int, seed: int):
     return F.pandas_udf(slot, "long")
 
 
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def written_order(docs: DataFrame, tokenizer: str = "byte_bpe_50k.tiktoken", end_id: int = 50256, seq_len: int = 512, rows_per_shard: int = 1 << 15, seed: int = 7, id_col: str = "doc_id", text_col: str = "text", waves: int = 4) -> DataFrame:
+    """training_order's rows with the path of the shard file that holds each; tokens are read from that file.
+
+    All shards are written under the shared folder before this returns, padded by end_id.  They are written in waves of
+    neighbouring shards, and a wave's shuffle files go before the next begins, so that the disk holds the table of sequences,
+    the files and one wave; the table goes when the last wave is written.  The files and an index without tokens stay.
+    """
+    spark = docs.sparkSession
+    ws = Workspace(spark, "shards")
+    uri = ws.path("files")
+    sequences, out, total = _slotted(docs, ws, tokenizer, end_id, seq_len, rows_per_shard, seed, id_col, text_col)
+    shards = max(1, -(-total // rows_per_shard))
+    per = -(-shards // waves)
+    columns = [c for c in out.columns if c != "tokens"]
+    kinds = ", ".join(f"`{c}` {out.schema[c].dataType.simpleString()}" for c in columns)
+    before, index = spark.conf.get(CLEAN, None), None
+    spark.conf.set(CLEAN, "true")
+    try:
+        for lo in range(0, shards, per):
+            n = min(per, shards - lo)
+            wave = out.where((F.col("slot") >= lo * rows_per_shard) & (F.col("slot") < (lo + n) * rows_per_shard))
+            wave = wave.repartitionById(n, F.col("shard") - lo).sortWithinPartitions("slot")
+            part = ws.save(wave.mapInArrow(_shard_writer(uri, seq_len, end_id, True), kinds), "index")
+            index = part if index is None else index.unionByName(part)
+    finally:
+        spark.conf.unset(CLEAN) if before is None else spark.conf.set(CLEAN, before)
+    ws.drop(sequences)
+    return index.mapInArrow(_shard_reader(uri, seq_len), f"{kinds}, tokens binary, path string")
+
+
+def _shard_reader(uri: str, seq_len: int):
+    """Adds tokens, without padding, and path to rows of the index: one seek and one read for each run of neighbouring rows."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            shard, row, n = (b.column(b.schema.get_field_index(c)).to_numpy() for c in ("shard", "shard_row", "n_tokens"))
+            cuts = [0, *(np.flatnonzero((shard[1:] != shard[:-1]) | (row[1:] != row[:-1] + 1)) + 1).tolist(), len(row)]
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                if lo == hi:
+                    continue
+                ids = read_rows(uri, int(shard[lo]), int(row[lo]), hi - lo, seq_len)
+                flat = ids[np.arange(seq_len) < n[lo:hi, None]]
+                offsets = np.append(0, np.cumsum(n[lo:hi].astype(np.int64) * 2)).astype(np.int32)
+                tokens = pa.BinaryArray.from_buffers(pa.binary(), hi - lo, [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(flat.tobytes())])
+                path = pa.array([f"{uri}/shard-{shard[lo]:06d}.bin"] * (hi - lo))
+                yield b.slice(lo, hi - lo).append_column("tokens", tokens).append_column("path", path)
+
+    return run
+
+
 def write_shards(ordered: DataFrame, uri: str, seq_len: int = 512, pad_id: int = 50256) -> DataFrame:
     """Writes shard-%06d.bin under uri (any file system pyarrow opens) and returns (shard, path, n_rows, n_bytes, sha256).
 
@@ -119,6 +174,12 @@ def write_shards(ordered: DataFrame, uri: str, seq_len: int = 512, pad_id: int =
     its own and renames at the end, so a task that runs again replaces the same file with the same bytes.
     """
 
+    return ordered.select("shard", "tokens").mapInArrow(_shard_writer(uri, seq_len, pad_id), "shard int, path string, n_rows long, n_bytes long, sha256 string")
+
+
+def _shard_writer(uri: str, seq_len: int, pad_id: int, index: bool = False):
+    """Writes the shards of one task's rows; with index, what comes out is the rows without tokens in place of the shards."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyarrow import fs
 
@@ -133,7 +194,7 @@ def write_shards(ordered: DataFrame, uri: str, seq_len: int = 512, pad_id: int =
             done.append((now, f"{root}/shard-{now:06d}.bin", n, n * 2 * seq_len, sha.hexdigest()))
 
         for b in batches:
-            for shard, tokens in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            for shard, tokens in zip(*(b.column(b.schema.get_field_index(c)).to_pylist() for c in ("shard", "tokens")), strict=True):
                 if shard != now:
                     if out:
                         close()
@@ -142,11 +203,16 @@ def write_shards(ordered: DataFrame, uri: str, seq_len: int = 512, pad_id: int =
                 out.write(row)
                 sha.update(row)
                 n += 1
+            if index:
+                names = [c for c in b.schema.names if c != "tokens"]
+                yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)) for c in names], names=names)
         if out:
             close()
+        if index:
+            return
         yield pa.RecordBatch.from_arrays([pa.array([d[i] for d in done], t) for i, t in enumerate((pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.string()))], names=["shard", "path", "n_rows", "n_bytes", "sha256"])
 
-    return ordered.select("shard", "tokens").mapInArrow(run, "shard int, path string, n_rows long, n_bytes long, sha256 string")
+    return run
 
 
 def read_rows(uri: str, shard: int, first: int, n: int, seq_len: int = 512) -> np.ndarray:

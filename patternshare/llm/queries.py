@@ -15,7 +15,7 @@ def table(spark: SparkSession, d: str, name: str) -> DataFrame:
 
 
 def op1_token_shards(spark: SparkSession, d: str) -> DataFrame:
-    return materialise.training_order(table(spark, d, "documents"))
+    return materialise.written_order(table(spark, d, "documents"))
 
 
 def op2_embedding_links(spark: SparkSession, d: str) -> DataFrame:

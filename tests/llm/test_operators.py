@@ -113,6 +113,25 @@ def test_materialisation_round_trip(spark, odd, none, tmp_path):
     assert Counter(r["doc_id"] for r in rows)[4] % 2 == 0 and materialise.training_order(none).count() == 0
 
 
+def test_shards_are_written(spark, odd, none):
+    import os
+
+    from patternshare.llm import queries
+
+    key = lambda r: (r["slot"], r["shard"], r["shard_row"], r["byte_offset"], r["doc_id"], r["window"], r["n_tokens"], bytes(r["tokens"]))
+    want = {key(r) for r in materialise.training_order(odd, seq_len=16, rows_per_shard=20).collect()}
+    rows = materialise.written_order(odd, seq_len=16, rows_per_shard=20).collect()
+    assert {key(r) for r in rows} == want and len(rows) == len(want) and len({r["path"] for r in rows}) == max(r["shard"] for r in rows) + 1 > 4
+    assert materialise.written_order(none).count() == 0
+    rows = queries.op1_token_shards(spark, D).collect()
+    for path, n in Counter(r["path"] for r in rows).items():
+        assert os.path.getsize(path.removeprefix("file://")) == n * 1024
+    for r in rows[::97]:
+        with open(r["path"].removeprefix("file://"), "rb") as f:
+            f.seek(r["byte_offset"])
+            assert f.read(1024) == bytes(r["tokens"]) + np.full(512 - r["n_tokens"], 50256, np.uint16).tobytes()
+
+
 def test_both_libraries_agree():
     texts = [r[1] or "" for r in odd_rows()]
     a, b = (materialise._encode(name, texts) for name in ("byte_bpe_50k.json", "byte_bpe_50k.tiktoken"))

@@ -1,11 +1,12 @@
 """Benchmark decontamination in DataFrame functions only.
 
-Every benchmark item is compared with windows of its own length in words, wherever they begin.  A window that is similar
-enough holds a least number of the item's shingles, in whatever order, so starts whose windows hold fewer are left out (the
-bound is exact, none that passes is lost).  Each window and item gets a 64-bit
-SimHash of its shingles, weighted by how often they occur; multi-index blocks find every pair within the radius (two words
-of 64 bits within radius r differ by at most r // 8 bits in one of 8 bytes, and items are indexed under all bytes that near);
-pairs within the radius are verified by exact weighted Jaccard similarity (sum of least over sum of greatest counts).
+Documents are looked at in windows as long as benchmark items are, wherever they begin; a window knows its length only, not
+the item.  A window similar to an item holds a least number of shingles that items of its length have, in whatever order, so
+starts whose windows hold fewer are left out (the bound is exact, none that passes is lost).  Each window and item gets a
+64-bit SimHash of its shingles, weighted by how often they occur, and the multi-index blocks tell which items a window may
+be: they find every pair of one length within the radius (two words of 64 bits within radius r differ by at most r // 8 bits
+in one of 8 bytes, and items are indexed under all bytes that near).  What they find is verified by exact weighted Jaccard
+similarity (sum of least over sum of greatest counts).
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 from .common import Workspace
 
 BLOCKS = 8
-MASK = "281479271743489L"  # 0x0001000100010001: four lanes of 16 bits
+CHUNK = 4096  # words of a document that travel with one of its windows, besides a window's own
 
 
 def words(text: Column) -> Column:
@@ -36,9 +37,16 @@ def shingles(h: str, first: str, n: str, size: int) -> str:
 
 
 def simhash(s: str) -> str:
-    """SQL of the SimHash of shingle hashes s (equal ones count again), with 16 bit counters in lanes of 16 longs."""
-    sums = f"transform(sequence(0, 15), k -> aggregate({s}, 0L, (a, x) -> a + (shiftrightunsigned(x, k) & {MASK})))"
-    return f"aggregate(sequence(0, 63), named_struct('v', 0L, 'c', {sums}), (a, b) -> named_struct('v', a.v | IF((shiftrightunsigned(get(a.c, b % 16), 16 * (b DIV 16)) & 65535L) * 2 > size({s}), shiftleft(1L, b), 0L), 'c', a.c), a -> a.v)"
+    """SQL of the SimHash of shingle hashes s (equal ones count again).  Bits are counted in lanes of longs: four lanes of 16
+    bits hold up to 65,535 shingles; more are counted in two lanes of 32."""
+
+    def form(lane: int) -> str:
+        n = 64 // lane
+        mask, low = f"{sum(1 << lane * i for i in range(n))}L", f"{(1 << lane) - 1}L"
+        sums = f"transform(sequence(0, {lane - 1}), k -> aggregate({s}, 0L, (a, x) -> a + (shiftrightunsigned(x, k) & {mask})))"
+        return f"aggregate(sequence(0, 63), named_struct('v', 0L, 'c', {sums}), (a, b) -> named_struct('v', a.v | IF((shiftrightunsigned(get(a.c, b % {lane}), {lane} * (b DIV {lane})) & {low}) * 2 > size({s}), shiftleft(1L, b), 0L), 'c', a.c), a -> a.v)"
+
+    return f"IF(size({s}) <= 65535, {form(16)}, {form(32)})"
 
 
 def near_bytes(radius: int) -> list[int]:
@@ -69,45 +77,66 @@ def starts(at: str, need: str, n: str, w: str, own: str) -> str:
     return f"CASE WHEN size({at}) >= {need} THEN flatten(transform(sequence(0, size({at}) - {need}), j -> IF({low} <= {high}, sequence({low}, {high}), cast(array() AS array<int>)))) ELSE cast(array() AS array<int>) END"
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.75, size: int = 5, radius: int = 23, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", broadcast_rows: int = 1_000_000) -> DataFrame:
+def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.75, size: int = 5, radius: int | None = 23, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", broadcast_rows: int = 1_000_000) -> DataFrame:
     """(id, item, similarity, start_word, n_words): each document and benchmark item with a window of the item's length whose
     similarity is at least threshold; the best window, the first of equals.
 
     radius is the largest SimHash distance looked at; at a similarity of 0.75 the distance is 11 on average with a deviation
-    of 3.  Null and wordless texts and items match nothing; an item of fewer than size words matches a text of just these
-    words.  Rows that share an id are one document: any of them may match.  A null id is dropped.  No row comes from an empty
-    table on either side.  The benchmark's shingles are broadcast only if they are at most broadcast_rows.
+    of 3.  With radius None no fingerprint decides: every window is compared with each item that it holds enough shingles of,
+    which is exact and costs a row for each (word, item) with a shingle in common.
+
+    Null and wordless texts and items match nothing.  Windows of fewer than size words, so those of an item that short, are one
+    shingle: such an item is found wherever its words follow each other.  Rows that share an id are one document: any of them
+    may match.  A null id is dropped.  No row comes from an empty table on either side.  Only the columns named are looked
+    at, whatever others are called.  What is broadcast has at most broadcast_rows rows; beyond, joins shuffle.
     """
     ws = Workspace(docs.sparkSession, "leaks")
     items = benchmark.select(F.col(item_col).alias("item"), hashes(F.col(item_text_col)).alias("h")).where("item is not null and size(h) > 0").withColumn("w", F.size("h"))
     items = items.withColumn("s", F.expr(shingles("h", "0", "w", size))).withColumn("fp", F.expr(simhash("s")))
     items = ws.save(items.select("item", "w", "s", "fp"), "items")
-    grams = items.select("item", "w", F.explode("s").alias("gram")).distinct()
-    small = grams.count() <= broadcast_rows
-    fit = F.broadcast if small else (lambda x: x)
+    n_items, n_grams, longest, short = items.select(F.count("*"), F.sum(F.size("s")), F.max("w"), F.collect_set(F.when(F.col("w") < size, F.col("w")))).first()
+    fit = lambda df, rows: F.broadcast(df) if rows <= broadcast_rows else df
+    by = ["w"] if radius is not None else ["w", "item"]  # what a window is told apart by before its fingerprint is looked up
+    grams = fit(items.select(*by, F.explode("s").alias("gram")).distinct(), n_grams or 0)
 
     own = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null")
     hashed = lambda rows: rows.select("id", hashes(F.col("text")).alias("h")).withColumn("n", F.size("h")).withColumn("row", F.xxhash64("h"))
-    hits = hashed(own).select("id", "row", "n", F.posexplode(F.expr(shingles("h", "0", "n", size))).alias("pos", "gram")).join(fit(grams), "gram")
-    held = hits.groupBy("id", "row", "n", "item", "w").agg(F.sort_array(F.collect_set("pos")).alias("at"))
+    hits = None
+    for k in [size, *sorted(short or [])]:
+        runs = hashed(own).where(f"n >= {k}").select("id", "row", "n", F.posexplode(F.expr(shingles("h", "0", "n", size) if k == size else f"transform(sequence(0, n - {k}), i -> xxhash64(slice(h, i + 1, {k})))")).alias("pos", "gram"))
+        part = runs.join(grams.where(f"w >= {size}" if k == size else f"w = {k}"), "gram")
+        hits = part if hits is None else hits.unionByName(part)
+    held = hits.groupBy("id", "row", "n", *by).agg(F.sort_array(F.collect_set("pos")).alias("at"))
     held = held.withColumn("own", F.expr(f"greatest(1, least(n, w) - {size - 1})")).withColumn("need", F.expr(least_common("own", f"greatest(1, w - {size - 1})", threshold)))
-    windows = held.select("id", "row", "item", "w", F.explode(F.expr(starts("at", "need", "n", "w", "own"))).alias("first"))
-    windows = ws.save(windows, "windows")
-
-    texts = hashed(own.join(windows.select("id").distinct(), "id", "left_semi")).distinct().join(windows, ["id", "row"]).withColumn("n", F.expr("least(w, n - first)")).where("n > 0")
-    seen = texts.select("id", "row", "item", "first", "n", F.expr(shingles("h", "first", "n", size)).alias("v"))
-    seen = ws.save(seen.withColumn("fp", F.expr(simhash("v"))), "window-prints")
-
-    block = "cast(shiftrightunsigned({fp}, 8 * b) & 255L AS int)"
+    windows = ws.save(held.select("id", "row", *by, F.explode(F.expr(starts("at", "need", "n", "w", "own"))).alias("first")), "windows")
+
+    # a window travels with the stretch of its document that holds it, not with the whole
+    texts = hashed(own.join(windows.select("id").distinct(), "id", "left_semi")).groupBy("id", "row").agg(F.first("n").alias("n"), F.first("h").alias("h"))
+    stretch = f"inline(transform(sequence(0, (n - 1) DIV {CHUNK}), c -> named_struct('chunk', c, 'h', slice(h, c * {CHUNK} + 1, {CHUNK + (longest or 0)}))))"
+    seen = texts.where("n > 0").select("id", "row", "n", F.expr(stretch)).join(windows.withColumn("chunk", F.expr(f"first DIV {CHUNK}")), ["id", "row", "chunk"])
+    seen = seen.withColumn("words", F.expr("least(w, n - first)")).withColumn("v", F.expr(shingles("h", f"(first - chunk * {CHUNK})", "words", size)))
+    seen = seen.select("id", *by, "first", "words", "v")
+    if radius is None:
+        found = seen.join(fit(items.select("item", "s"), n_grams or 0), "item")
+    else:
+        found = _within(seen.withColumn("fp", F.expr(simhash("v"))), items, radius, lambda df: fit(df, max(n_grams or 0, n_items * BLOCKS * len(near_bytes(radius)))))
+    checked = found.withColumn("similarity", F.expr(similarity("v", "s"))).where(F.col("similarity") >= threshold)
+    best = checked.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("first")).alias("back"), "words")).alias("m"))
+    return best.select(F.col("id").alias(id_col), F.col("item").alias(item_col), "m.similarity", (-F.col("m.back")).alias("start_word"), F.col("m.words").alias("n_words"))
+
+
+def _within(seen: DataFrame, items: DataFrame, radius: int, fit) -> DataFrame:
+    """Pairs of windows and items of one length whose fingerprints differ in at most radius bits, found by the blocks.
+
+    A window looks up each of its bytes among the items' bytes and those near them; of a pair that meets in several blocks
+    the first counts, so pairs come once and nothing needs to be made distinct.
+    """
+    block = "cast(shiftrightunsigned(fp, 8 * b) & 255L AS int)"
+    blocks = F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b")
     near = F.array(*map(F.lit, near_bytes(radius)))
-    index = items.select("item", "fp", F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b")).select("item", F.col("fp").alias("item_fp"), "b", F.explode(F.transform(near, lambda x: F.expr(block.format(fp="fp")).bitwiseXOR(x))).alias("byte"))
-    probes = seen.select("id", "row", "item", "first", "fp", F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1))).alias("b"))
-    probes = probes.withColumn("byte", F.expr(block.format(fp="fp")))
-    index = fit(index) if items.count() * BLOCKS * len(near_bytes(radius)) <= broadcast_rows else index
-    found = probes.join(index, ["item", "b", "byte"]).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp"))) <= radius)
-    found = found.select("id", "row", "item", "first").distinct()
-
-    checked = found.join(seen.drop("fp"), ["id", "row", "item", "first"]).join(fit(items.select("item", "s")), "item")
-    checked = checked.withColumn("similarity", F.expr(similarity("v", "s"))).where(F.col("similarity") >= threshold)
-    best = checked.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("first")).alias("back"), "n")).alias("m"))
-    return best.select(F.col("id").alias(id_col), F.col("item").alias(item_col), "m.similarity", (-F.col("m.back")).alias("start_word"), F.col("m.n").alias("n_words"))
+    index = items.select("w", F.col("fp").alias("item_fp"), "item", "s", "fp", blocks)
+    index = index.select("w", "item_fp", "item", "s", "b", F.explode(F.transform(near, lambda x: F.expr(block).bitwiseXOR(x))).alias("byte"))
+    probes = seen.select("*", blocks).withColumn("byte", F.expr(block))
+    met = probes.join(fit(index), ["w", "b", "byte"]).withColumn("apart", F.col("fp").bitwiseXOR(F.col("item_fp")))
+    before = f"exists(sequence(0, 7), k -> k < b AND bit_count(shiftrightunsigned(apart, 8 * k) & 255L) <= {radius // BLOCKS})"
+    return met.where(f"bit_count(apart) <= {radius} AND NOT {before}")

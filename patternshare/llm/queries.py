@@ -111,14 +111,16 @@ FROM v
 OP9_SQL = r"""
 WITH t AS (SELECT 'd' AS kind, doc_id AS id, text FROM documents UNION ALL SELECT 'b', item_id, text FROM benchmark),
 w AS (SELECT kind, id, w, len(w) AS n FROM (SELECT kind, id, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}]+') AS w FROM t) WHERE len(w) > 0),
-g AS (SELECT kind, id, n, i - 1 AS pos, array_to_string(CASE WHEN n >= 5 THEN w[i : i + 4] ELSE w END, ' ') AS g FROM (SELECT *, unnest(range(1, greatest(n - 4, 1) + 1)) AS i FROM w)),
-h AS (SELECT DISTINCT d.id AS doc_id, b.id AS item_id, b.n AS len, greatest(0, least(d.pos - b.pos, d.n - b.n)) AS start FROM g d JOIN g b ON d.g = b.g WHERE d.kind = 'd' AND b.kind = 'b'),
-x AS (SELECT h.doc_id, h.item_id, h.start, h.len, g.g, count(*) AS k FROM h JOIN g ON g.kind = 'd' AND g.id = h.doc_id AND (CASE WHEN least(h.len, g.n - h.start) >= 5 THEN g.n >= 5 AND g.pos >= h.start AND g.pos <= h.start + least(h.len, g.n - h.start) - 5 ELSE g.n < 5 END) GROUP BY ALL),
+m AS (SELECT DISTINCT least(5, n) AS m FROM w WHERE kind = 'b'),
+g AS (SELECT kind, id, n, m, i - 1 AS pos, array_to_string(w[i : i + m - 1], ' ') AS g FROM (SELECT w.*, m.m, unnest(range(1, n - m + 2)) AS i FROM w JOIN m ON n >= m AND (kind = 'd' OR m = least(5, n)))),
+h AS (SELECT DISTINCT d.id AS doc_id, b.id AS item_id, b.n AS len, b.m, unnest(range(greatest(0, least(d.n - b.n, d.pos + b.m - b.n)), greatest(0, least(d.pos, d.n - b.n)) + 1)) AS start
+      FROM (SELECT * FROM g WHERE kind = 'd') d JOIN (SELECT * FROM g WHERE kind = 'b') b ON d.g = b.g AND d.m = b.m),
+x AS (SELECT h.doc_id, h.item_id, h.start, h.len, g.g, count(*) AS k FROM h JOIN g ON g.kind = 'd' AND g.id = h.doc_id AND g.m = h.m AND g.pos >= h.start AND g.pos <= h.start + least(h.len, g.n - h.start) - h.m GROUP BY ALL),
 y AS (SELECT id AS item_id, g, count(*) AS k FROM g WHERE kind = 'b' GROUP BY ALL),
 s AS (SELECT x.doc_id, x.item_id, x.start, x.len, sum(least(x.k, coalesce(y.k, 0))) AS common, sum(x.k) AS mine FROM x LEFT JOIN y ON x.item_id = y.item_id AND x.g = y.g GROUP BY ALL),
 z AS (SELECT s.doc_id, s.item_id, s.start, s.len, CAST(common AS DOUBLE) / (mine + o.k - common) AS similarity FROM s JOIN (SELECT item_id, sum(k) AS k FROM y GROUP BY 1) o ON s.item_id = o.item_id),
-m AS (SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY similarity DESC, start) AS r FROM z WHERE similarity >= 0.75)
-SELECT m.doc_id, m.item_id, m.similarity, m.start AS start_word, CAST(least(m.len, d.n - m.start) AS INT) AS n_words FROM m JOIN w d ON d.kind = 'd' AND d.id = m.doc_id WHERE r = 1
+r AS (SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY similarity DESC, start) AS r FROM z WHERE similarity >= 0.75)
+SELECT r.doc_id, r.item_id, r.similarity, r.start AS start_word, CAST(least(r.len, d.n - r.start) AS INT) AS n_words FROM r JOIN w d ON d.kind = 'd' AND d.id = r.doc_id WHERE r = 1
 """
 
 

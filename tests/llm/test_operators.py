@@ -405,8 +405,6 @@ def leaks_by_hand(docs, items):
         w = plain(t)
         for k, s in items:
             v = plain(s)
-            if len(v) < 5 and w != v:  # a short item matches a text of just its words
-                continue
             for a in range(max(1, len(w) - len(v) + 1)):
                 x, y = grams(w[a : a + len(v)]), grams(v)
                 if x and y and (sim := sum((x & y).values()) / sum((x | y).values())) >= 0.75:
@@ -454,6 +452,31 @@ def test_leaks_of_reordered_passages(spark):
     assert got.keys() == want.keys() and all(math.isclose(got[k]["similarity"], want[k]) for k in got) and len(got) > 30
 
 
+def test_leaks_recall_of_the_blocks(spark):
+    """Passages edited until their similarity is just over the threshold: the blocks against the exact mode and brute force."""
+    rng = random.Random(21)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6))
+    items = [(k, [word() for _ in range(rng.choice([3, 30, 45, 60]))]) for k in range(40)]
+    docs = []
+    for i in range(160):
+        v = list(items[i % 40][1])
+        if len(v) > 10:
+            v[rng.randrange(len(v))] = word()
+        docs.append((i, " ".join([word() for _ in range(20)] + v + [word() for _ in range(rng.randrange(20))])))
+    items = [(k, " ".join(v)) for k, v in items]
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    want = leaks_by_hand(docs, items)
+    exact = {(r["doc_id"], r["item_id"]): r["similarity"] for r in decontam.leaks(d, b, radius=None).collect()}
+    assert exact.keys() == want.keys() and all(math.isclose(exact[k], want[k]) for k in exact) and len(exact) >= 100
+    got = {(r["doc_id"], r["item_id"]) for r in decontam.leaks(d, b, broadcast_rows=0).collect()}
+    assert got <= want.keys() and len(got) >= 0.99 * len(want)
+
+
+def test_fingerprints_of_long_items(spark):
+    row = spark.range(1).select(F.expr(decontam.simhash("array_repeat(1L, 70000)")), F.expr(decontam.simhash("concat(array_repeat(5L, 60000), array_repeat(2L, 40000))")), F.expr(decontam.simhash("array(3L, 1L, 4L)"))).first()
+    assert tuple(row) == (1, 5, 1)
+
+
 def test_near_bytes_cover_the_radius():
     near = set(decontam.near_bytes(23))
     rng = random.Random(8)

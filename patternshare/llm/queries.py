@@ -43,7 +43,7 @@ def op6_quality(spark: SparkSession, d: str) -> DataFrame:
 
 
 def op7_main_text(spark: SparkSession, d: str) -> DataFrame:
-    return html.extract(table(spark, d, "pages"))
+    return html.extract(table(spark, d, "pages")).drop("n_template")
 
 
 def op8_warc_round_trip(spark: SparkSession, d: str) -> DataFrame:

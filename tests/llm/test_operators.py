@@ -354,6 +354,48 @@ def test_style_tree_removes_template(spark):
     assert html.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_article_sections_stay():
+    page = '<body><div class="search">no</div><article>a<section class="search"><h2>s</h2></section><div id="legal">l</div><p class="alert">w</p><div id="discussion">d</div><div class="comments">no</div><div class="ad">no</div></article><div id="legal">no</div></body>'
+    assert html.main_text(html.parse(page)) == "a\n\ns\n\nl\n\nw\n\nd"
+    assert html.main_text(html.parse('<div class="related"><article>card</article></div><article>own</article>')) == "own"
+
+
+@pytest.mark.parametrize("page", ["<b>" * 100_000 + "x", "<div>" * 100_000 + "x", "x" + "<a " * 400_000, 'x<a "' * 200_000, "<p><div><i>" * 30_000 + "</b>" * 30_000 + "x", "<article>" * 30_000 + "x", '<div class="ad"><main>' * 20_000 + "x"])
+def test_hostile_pages_take_seconds(page):
+    import time
+
+    began = time.process_time()
+    root = html.parse(page)
+    assert html.branch_stats(root) is not None and html.mark(root, {5: 5}) == 0
+    assert html.main_text(root).startswith("x") and time.process_time() - began < 20
+
+
+def site(spark, pages):
+    return {r["page_id"]: r for r in html.extract(spark.createDataFrame(pages, "page_id long, url string, html string")).collect()}
+
+
+def test_tree_decides(spark):
+    """Branches that no name tells: only the tree can, and only where the host has pages enough."""
+    shell = '<body><div class="xa"><ul><li>Home<li>Shop</ul></div><div class="xb"><h1>Page {0}</h1><p>Text {0}</div><div class="xc">Company, street, town</div></body>'
+    got = site(spark, [(i, "http://a.org/", shell.format(i)) for i in range(9)] + [(100 + i, "http://b.org/", shell.format(i)) for i in range(7)])
+    assert all(got[i]["text"] == f"Page {i}\n\nText {i}" and got[i]["n_template"] == 2 for i in range(9))
+    assert all("Shop" in got[100 + i]["text"] and "street" in got[100 + i]["text"] for i in range(7))
+    # constant headings of articles, and a large group of edited copies, lose nothing
+    recipe = "<article><h1>{0}</h1><section><h2>Ingredients</h2><ul><li>salt</ul></section><div><p>Method</p><p>{0} cook</p></div></article>"
+    copies = "<article><h1>{0}</h1><p>all the same words on every page</p><ul><li>same</ul></article>"
+    got = site(spark, [(i, "http://a.org/", recipe.format(i)) for i in range(9)] + [(100 + i, "http://b.org/", copies.format(i)) for i in range(30)])
+    assert got[3]["text"].startswith("3\n\n") and got[3]["text"].endswith("Method\n\n3 cook") and got[107]["text"] == "7\n\nall the same words on every page\n\nsame"
+
+
+def test_importance_by_hand(spark):
+    rows = [("h", 1, c, s, n) for c, s, n in [(10, 7, 4), (11, 7, 2), (12, 8, 2)]] + [("h", 2, 5, 5, 8), ("g", 1, 5, 5, 1)]
+    got = {(r["host"], r["path"]): r for r in html.importance(spark.createDataFrame(rows, "host string, path long, content long, shape long, n long")).collect()}
+    h = lambda *p: -sum(x * math.log(x) for x in p) / math.log(8)
+    one = got["h", 1]
+    assert math.isclose(one["content"], h(0.5, 0.25, 0.25)) and math.isclose(one["shape"], h(0.75, 0.25)) and one["pages"] == 8 and one["common"] == 10
+    assert abs(got["h", 2]["content"]) < 1e-12 and got["h", 2]["common"] == 5 and got["g", 1]["content"] == 1.0
+
+
 # 8: WARC
 
 

@@ -307,11 +307,17 @@ def test_vectors(spark):
             up[a] = up[b] = min(up[a], up[b])
     want = Counter((r[0], n[i], up[r[0]], up[r[0]] == r[0]) for i, r in enumerate(rows))
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
-    for tile_rows in (1024, 5):
-        assert Counter(map(tuple, embedding.near_duplicates(df, tile_rows=tile_rows).collect())) == want
+    for options in ({}, {"tile_rows": 5}, {"tile_rows": 7, "sigmas": None}):
+        assert Counter(map(tuple, embedding.near_duplicates(df, **options).collect())) == want
     assert embedding.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_vectors_of_any_length(spark):
+    rows = [(i, [x * s for x in v], "a") for i, (s, v) in enumerate([(1e200, [1.0, 2.0, 3.0]), (1e-200, [1.0, 2.0, 3.01]), (1.0, [-1.0, 2.0, 3.0]), (5e-324, [1.0, 0.0, 0.0]), (1e300, [7.0, 0.0, 0.0])])]
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")).collect()}
+    assert got == {0: (1, 0), 1: (1, 0), 2: (0, 2), 3: (1, 3), 4: (1, 3)}
+
+
 def test_estimates_are_unbiased_and_bounded():
     rng = np.random.default_rng(5)
     x, y = rng.standard_normal((2, 64))
@@ -319,10 +325,13 @@ def test_estimates_are_unbiased_and_bounded():
     y /= np.linalg.norm(y)
     est, ok = [], 0
     for seed in range(400):
-        turn = embedding.rotation(64, seed)
-        zero = np.zeros(64)
-        a, b = embedding.codes(y[None], zero, turn), embedding.codes(x[None], zero, turn)
-        e, w = embedding.cosine_bounds(a, b, (y @ turn)[None], 0.0)
+        turn, zero = embedding.rotation(64, seed), np.zeros(64)
+        a, _, na, _, ca = embedding.codes(y[None], zero, turn)
+        _, sign, nb, fb, cb = embedding.codes(x[None], zero, turn)
+        byte, low, step, slack = embedding.rounded(a)
+        asks = low[:, None] + step[:, None] * byte
+        assert np.linalg.norm(a - asks) <= slack[0]
+        e, w = embedding.cosine_bounds(asks, slack, (na, ca), sign * 2.0 - 1, (nb, fb, cb), 0.0)
         est.append(e[0, 0])
         ok += abs(e[0, 0] - x @ y) <= w[0, 0]
     assert abs(np.mean(est) - x @ y) < 0.01 and ok == 400

@@ -8,7 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 WHITE = np.zeros(256, bool)
@@ -57,6 +57,23 @@ class Workspace:
             path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def running(ws: Workspace, df: DataFrame, order: list[Column], sums: dict[str, str], rows_per_task: int = 100_000) -> DataFrame:
+    """df with a column for each (name, column) of sums: the column's sum over the rows before the row in the order.
+
+    Rows are range-sorted; each range is summed, and what lies before it is added.  So no task holds more than a range, and the
+    driver nothing but their number.  Of rows that the order doesn't tell apart, any may come first.
+    """
+    df = ws.save(df, "rows")
+    tasks = max(1, -(-df.count() // rows_per_task))
+    ranged = ws.save(df.repartitionByRange(tasks, *order).withColumn("range_", F.spark_partition_id()), "ranges")
+    each = ranged.groupBy("range_").agg(*[F.sum(c).alias(n) for n, c in sums.items()])
+    before = Window.orderBy("range_").rowsBetween(Window.unboundedPreceding, -1)
+    each = ws.save(each.select("range_", *[F.coalesce(F.sum(n).over(before), F.lit(0)).alias(f"{n}_") for n in sums]), "range-sums")
+    inside = Window.partitionBy("range_").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    out = ranged.join(each, "range_").select("*", *[(F.col(f"{n}_") + F.coalesce(F.sum(c).over(inside), F.lit(0))).alias(n) for n, c in sums.items()])
+    return out.drop("range_", *[f"{n}_" for n in sums])
+
+
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Union-find over one partition's edges: an edge from each vertex to the smallest one it reaches there."""
     got = [(b.column(0).to_numpy(zero_copy_only=False), b.column(1).to_numpy(zero_copy_only=False)) for b in batches if b.num_rows]

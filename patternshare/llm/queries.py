@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import decontam, embedding, html, jaccard, langid, materialise, mixing, quality, tokens, warc
+from .common import WORD, Workspace
 
 
 def table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -29,8 +30,9 @@ def op3_language_id(spark: SparkSession, d: str) -> DataFrame:
 
 
 def op4_source_mix(spark: SparkSession, d: str) -> DataFrame:
-    mixed = mixing.mix(table(spark, d, "documents").select("doc_id", "text", "source"))
-    return mixed.select("doc_id", F.col("mix_size").alias("size"), F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), F.col("mix_taken").alias("taken"), F.col("mix_finish").alias("finish")).orderBy("finish", "doc_id").drop("finish")
+    sized = table(spark, d, "documents").select("doc_id", "source", F.regexp_count(F.coalesce("text", F.lit("")), F.lit(WORD)).cast("long").alias("size"))
+    mixed = mixing.mix(Workspace(spark, "sizes").save(sized, "documents"), size_col="size")
+    return mixed.select("doc_id", "size", F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), F.col("mix_taken").alias("taken"), F.col("mix_finish").alias("finish")).orderBy("finish", "doc_id").drop("finish")
 
 
 def op5_shingle_join(spark: SparkSession, d: str) -> DataFrame:
@@ -70,11 +72,13 @@ w AS (SELECT *, [5.0, 2.0, 1.0][((row_number() OVER (ORDER BY source NULLS LAST)
 c AS (SELECT *, cap / weight AS r, 1.5::DOUBLE * (SELECT sum(source_size) FROM w) AS budget, (SELECT sum(weight) FROM w) AS all_w FROM w),
 f AS (SELECT *, sum(cap) OVER u + r * (all_w - sum(weight) OVER u) <= budget AS sated FROM c WINDOW u AS (ORDER BY r, source NULLS LAST ROWS UNBOUNDED PRECEDING)),
 t AS (SELECT source, source_size, CASE WHEN sated THEN cap ELSE weight * ((budget - (SELECT coalesce(sum(cap), 0) FROM f WHERE sated)) / (SELECT sum(weight) FROM f WHERE NOT sated)) END AS target FROM f),
-o AS (SELECT d.doc_id, d.size, t.source_size, t.target, coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.k, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS ahead
-      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
-SELECT doc_id, size, source_size, target,
-       CAST(greatest(0, least(size, floor(target) - ahead)) + greatest(0, least(size, floor(target) - ahead - source_size)) AS BIGINT) AS taken
-FROM o
+o AS (SELECT d.doc_id, d.source, d.size, t.source_size, t.target, w.weight, coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.k, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS ahead
+      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source JOIN w ON d.source IS NOT DISTINCT FROM w.source),
+p AS (SELECT doc_id, source, weight, size, ahead + e * source_size AS begin, unnest(range(0, size, 16)) AS f FROM o, range(0, 2) AS r(e)),
+q AS (SELECT doc_id, least(16, size - f) AS words, CAST(begin + f + least(16, size - f) AS DOUBLE) / weight AS time, source, begin + f AS at FROM p),
+x AS (SELECT doc_id, words, coalesce(sum(words) OVER (ORDER BY time, source NULLS LAST, at ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM q),
+y AS (SELECT doc_id, sum(greatest(0, least(words, (SELECT floor(1.5::DOUBLE * sum(source_size)) FROM s) - before))) AS taken FROM x GROUP BY doc_id)
+SELECT o.doc_id, o.size, o.source_size, o.target, CAST(coalesce(y.taken, 0) AS BIGINT) AS taken FROM o LEFT JOIN y ON o.doc_id = y.doc_id
 """
 
 OP2_SQL = """

@@ -223,7 +223,7 @@ def test_mix(spark, odd, none):
         assert r["mix_size"] == size(r["text"]) and 0 <= r["mix_taken"] <= 2 * r["mix_size"]
         assert math.isclose(r["mix_target"], want[r["source"]], abs_tol=1e-6)
         taken[r["source"]] += r["mix_taken"]
-    assert all(taken[s] == math.floor(want[s] + 1e-9) for s in sizes)
+    assert sum(taken.values()) == math.floor(1.5 * sum(sizes.values())) and all(abs(taken[s] - want[s]) <= 17 for s in sizes)
     assert mixing.mix(none).count() == 0 and mixing.mix(spark.createDataFrame([(1, None, "s")], "doc_id long, text string, source string")).first()["mix_taken"] == 0
     plan = mixing.schedule(mixing.mix(odd.drop("mix_note")))
     rows = plan.collect()
@@ -232,6 +232,48 @@ def test_mix(spark, odd, none):
     assert all(r["count"] <= 4 for r in again)
 
 
+@pytest.mark.parametrize("options", [{}, {"share": 0.4, "max_epochs": 3}, {"share": 5, "packet": 3}, {"weights": [1], "share": 1}])
+def test_mix_is_the_cut_of_the_global_order(spark, options):
+    """Every packet of every pass, sorted by finish time in one list and cut at the budget, with sources of very unlike sizes."""
+    rng = random.Random(3)
+    docs = [(i, "w " * rng.choice([0, 1, 5, 40, 900]), rng.choice([None, "a", "b", "b", "c", "c", "c", "c", "d"])) for i in range(300)] + [(900, "w " * 3, "lone"), (901, "w " * 5000, "single")]
+    got = {r["doc_id"]: r for r in mixing.mix(spark.createDataFrame(docs, "doc_id long, text string, source string"), **options).collect()}
+    o = {"weights": (5, 2, 1), "share": 1.5, "max_epochs": 2, "packet": 16} | options
+    import hashlib
+
+    names = sorted({s for _, _, s in docs}, key=lambda s: (s is None, s or ""))
+    weight = {s: o["weights"][i % len(o["weights"])] for i, s in enumerate(names)}
+    size = {i: len(t.split()) for i, t, _ in docs}
+    every, total = [], Counter()
+    for s in names:
+        queue = sorted((i for i, _, x in docs if x == s), key=lambda i: hashlib.md5(f"mix{i}".encode()).hexdigest())
+        at = 0
+        for _ in range(o["max_epochs"]):
+            for i in queue:
+                for f in range(0, size[i], o["packet"]):
+                    n = min(o["packet"], size[i] - f)
+                    at += n
+                    every.append((at / weight[s], s is None, s or "", at, n, i))
+        total[s] = at // o["max_epochs"]
+    left, want = math.floor(o["share"] * sum(size.values())), Counter()
+    for *_, n, i in sorted(every):
+        want[i] += min(n, left)
+        left -= min(n, left)
+    assert {i: r["mix_taken"] for i, r in got.items()} == {i: want[i] for i in size}
+    level = by_hand(total, weight, o["share"], o["max_epochs"])
+    mine = Counter()
+    for i, _, s in docs:
+        mine[s] += want[i]
+    assert all(abs(mine[s] - level[s]) <= o["packet"] + 1 and math.isclose(level[s], next(got[i]["mix_target"] for i, _, x in docs if x == s), abs_tol=1e-6) for s in names)
+
+
+def test_running_sums(spark):
+    rows = [(i * 7 % 50, i % 5) for i in range(50)]
+    for per in (1000, 6):
+        got = common.running(common.Workspace(spark, "t"), spark.createDataFrame(rows, "a long, b long"), [F.col("a")], {"s": "b", "n": "a"}, per).collect()
+        assert len(got) == 50 and all(r["s"] == sum(b for a, b in rows if a < r["a"]) and r["n"] == r["a"] * (r["a"] - 1) // 2 for r in got)
+
+
 # 5: n-gram join
 
 

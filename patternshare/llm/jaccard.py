@@ -3,6 +3,8 @@
 1. Every text becomes its sorted distinct shingle hashes (64 bits).  Equal sets form one class, kept as one vertex.
 2. Min-hash band keys bring vertices that may be linked into one candidate component.  With bands of 5 minima and 60 bands a
    pair at Jaccard 0.75 shares no key with probability (1 - 0.75^5)^60 < 1e-7, and a component also joins pairs through others.
+   In the exact mode all vertices are one candidate component, so that the tiles of step 3 meet every pair of sizes that fit:
+   nothing is missed, at a cost that grows with the square of the vertices of a size band.
 3. A component of bounded shingle weight is one tile.  A heavier one is first contracted: vertices are compared with the least
    vertex of their buckets; what is left are pairs of vertices in different parts, compared in tiles by size band.
 4. In a tile, bitmaps bound the overlap of a pair from above: each bit that only one side has stands for a shingle that the
@@ -160,14 +162,15 @@ def _pair_links(percent: int):
     return run
 
 
-def classes(docs: DataFrame, percent: int = 75, size: int = 5, tile_shingles: int = 4_000_000, tile_docs: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def classes(docs: DataFrame, percent: int = 75, size: int = 5, tile_shingles: int = 4_000_000, tile_docs: int = 512, exact: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_shingles, component_id) of every row of docs: its set's size and the least id reachable by links.
 
     Two texts link when 100 * intersection >= percent * union of their sets of distinct size-word shingles (A-Z lower-cased;
     words are runs without ASCII white space; a text with fewer words is one shingle).  Null texts and texts without words
     have an empty set, link with nothing and are their own class.  Equal rows are in one class; rows that share an id count
     as one document; a row with null id gets the class of its set, but is no class's name unless nothing else is (null then).
-    An empty table gives no row.  Columns of other names aren't looked at.
+    An empty table gives no row.  Columns of other names aren't looked at.  exact: compare all sets whose sizes fit, without
+    band keys.
     """
     ws = Workspace(docs.sparkSession, "jaccard")
     own = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
@@ -178,10 +181,11 @@ def classes(docs: DataFrame, percent: int = 75, size: int = 5, tile_shingles: in
     shared = ws.save(keys.groupBy("k").agg(F.min("rep").alias("m"), F.max("rep").alias("x")).where("m < x").select("k", "m"), "shared")
     near = ws.save(keys.join(shared, "k").where("rep <> m").groupBy("rep", "m").agg(F.count("*").alias("shared")), "near")
     comps = connected_components(near.selectExpr("rep a", "m b"), ws)
-    members = comps.join(reps.selectExpr("rep id", "n"), "id").groupBy("root", "id").agg(F.max("n").alias("n"))
+    named = comps if not exact else reps.where("rep is not null").selectExpr("rep id", "0L root").distinct()
+    members = named.join(reps.selectExpr("rep id", "n"), "id").groupBy("root", "id").agg(F.max("n").alias("n"))
     members = ws.save(members, "members")
     weights = members.groupBy("root").agg(F.sum("n").alias("weight"), F.count("*").alias("docs"))
-    weights = ws.save(weights.where(f"weight > {tile_shingles} or docs > {4 * tile_docs}"), "heavy")
+    weights = ws.save(weights.where(f"weight > {tile_shingles} or docs > {tile_docs}" if not exact else "true"), "heavy")
     texts = own.join(members.selectExpr("id", "root"), "id").select("root", "id", "text")
     # rows of one id with one set are one vertex
     sets = with_sets(texts, size, ["root", "id"])

@@ -102,19 +102,22 @@ def headers(raw: bytes) -> tuple[dict[str, str], int]:
     return {k.strip().lower(): v.strip() for k, v in (x.split(":", 1) for x in raw[:end].decode().split("\r\n")[1:])}, end + 4
 
 
-def normalise(source: str, target: str, store: object, level: int = 6) -> int:
-    """Rewrites one archive with a member for each record, and target.idx: a line 'offset length record-id' for each."""
-    at, lines = 0, []
-    with store.open_input_stream(source, compression=None) as f, store.open_output_stream(target + ".part", compression=None) as out:
+def normalise(source: str, target: str, store: object, level: int = 6, attempt: str = "") -> int:
+    """Rewrites one archive with a member for each record, and target.idx: a line 'offset length record-id' for each.
+
+    Both are written under names of the attempt's own and renamed when whole, so attempts of one task don't meet in a file.
+    """
+    at, lines, part = 0, [], f".{attempt}.part"
+    with store.open_input_stream(source, compression=None) as f, store.open_output_stream(target + part, compression=None) as out:
         for raw in split_records(inflate(f)):
             member = gzip_member(raw, level)
             lines.append(f"{at} {len(member)} {headers(raw)[0]['warc-record-id']}\n")
             out.write(member)
             at += len(member)
-    with store.open_output_stream(target + ".idx.part", compression=None) as out:
+    with store.open_output_stream(target + ".idx" + part, compression=None) as out:
         out.write("".join(lines).encode())
-    store.move(target + ".part", target)
-    store.move(target + ".idx.part", target + ".idx")
+    store.move(target + part, target)
+    store.move(target + ".idx" + part, target + ".idx")
     return len(lines)
 
 
@@ -169,7 +172,7 @@ def normalise_archives(archives: DataFrame, uri: str, level: int = 6) -> DataFra
             paths, counts = [], []
             for source in b.column(0).to_pylist():
                 target = source.removesuffix(".warc.gz") + ".members.warc.gz"
-                counts.append(normalise(source, target, store, level))
+                counts.append(normalise(source, target, store, level, str(TaskContext.get().taskAttemptId())))
                 paths.append(target)
             yield pa.RecordBatch.from_arrays([pa.array(paths, pa.string()), pa.array(counts, pa.int64())], names=["path", "n_records"])
 

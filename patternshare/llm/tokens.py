@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 
 UNIT = re.compile(r"[ \t\n\r]*[^ \t\n\r]+|[ \t\n\r]+")
 ODD_SPACE = re.compile(r"[^\S \t\n\r]")
-#: Characters near a chunk's end whose pre-tokens text beyond the end may change: the longest special string and one ahead.
-GUARD = 16
+#: Longer units are encoded where they stand and not remembered.
+LONG_UNIT = 64
 
 
 def tokenizer_path(name: str) -> str:
@@ -35,9 +35,9 @@ def tokenizer_path(name: str) -> str:
 
 
 class UnitTokenizer:
-    """Exact encoding by a tokenizers file, with a bounded memory of units."""
+    """Exact encoding by a tokenizers file, with a memory of units of at most memory bytes, as estimated from above."""
 
-    def __init__(self, name: str, chunk_chars: int = 1 << 15, overlap: int = 256, memory: int = 1_000_000):
+    def __init__(self, name: str, chunk_chars: int = 1 << 15, overlap: int = 256, memory: int = 1 << 27):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         os.environ["RAYON_NUM_THREADS"] = "1"
         from tokenizers import Tokenizer
@@ -48,7 +48,9 @@ class UnitTokenizer:
         self.chunk, self.overlap, self.memory = chunk_chars, overlap, memory
         self.counts: dict[str, int] = {}
         self.ids: dict[str, bytes] = {}
-        self.widened = 0
+        self.widened = self.held = 0
+        #: Characters near a chunk's end whose pre-tokens text beyond the end may change: the longest added string and one ahead.
+        self.guard = 1 + max([15, *(len(x.content) for x in self.t.get_added_tokens_decoder().values())])
 
     def _many(self, texts: list[str], known: dict, value: Callable, join: Callable) -> list:
         out: list = [None] * len(texts)
@@ -62,16 +64,20 @@ class UnitTokenizer:
             else:
                 units.append((i, u := UNIT.findall(x)))
                 missing.update(itertools.filterfalse(known.__contains__, u))
-        if len(known) + len(missing) > self.memory:
+        if self.held > self.memory:
             known.clear()
+            self.held = 0
             missing = {u for _, us in units for u in us}
-        missing_list = list(missing)
-        for lo in range(0, len(missing_list), 20_000):
-            part = missing_list[lo : lo + 20_000]
-            encodings = self.t.encode_batch_fast(part, add_special_tokens=False)
-            known.update(zip(part, map(len, encodings) if value is len else (value(e.ids) for e in encodings), strict=True))
+        once: dict = {}
+        for into, part in ((once, [u for u in missing if len(u) > LONG_UNIT]), (known, [u for u in missing if len(u) <= LONG_UNIT])):
+            for lo in range(0, len(part), 20_000):
+                some = part[lo : lo + 20_000]
+                encodings = self.t.encode_batch_fast(some, add_special_tokens=False)
+                into.update(zip(some, map(len, encodings) if value is len else (value(e.ids) for e in encodings), strict=True))
+            if into is known:
+                self.held += sum(200 + 8 * len(u) for u in part)
         for i, u in units:
-            out[i] = join(map(known.__getitem__, u))
+            out[i] = join(map(known.__getitem__, u)) if not once else join(once[x] if x in once else known[x] for x in u)
         return out
 
     def count_many(self, texts: list[str]) -> list[int]:
@@ -91,7 +97,7 @@ class UnitTokenizer:
                 at = max(begin, end - wide)
                 stop = min(n, end - self.overlap + self.chunk)
                 after = self.t.encode(text[at:stop], add_special_tokens=False)
-                cut = common_boundary(now, begin, skip, end, after, at)
+                cut = common_boundary(now, begin, skip, end, after, at, self.guard)
                 if cut or at == begin:
                     break
                 wide *= 2
@@ -104,10 +110,10 @@ class UnitTokenizer:
         yield now, skip, len(now)
 
 
-def common_boundary(a: object, a_at: int, a_skip: int, a_end: int, b: object, b_at: int) -> tuple[int, int] | None:
+def common_boundary(a: object, a_at: int, a_skip: int, a_end: int, b: object, b_at: int, guard: int) -> tuple[int, int] | None:
     """Indexes in a and b of a pre-token that begins at the same character in both, where neither chunk's end matters.
 
-    a's pre-tokens are right from its token a_skip up to GUARD characters before its end.  From a boundary of both on, b's are
+    a's pre-tokens are right from its token a_skip up to guard characters before its end.  From a boundary of both on, b's are
     right too, since a match depends on the characters from its start on only; a special string can't lie across a boundary
     that a has seen whole.
     """
@@ -121,9 +127,9 @@ def common_boundary(a: object, a_at: int, a_skip: int, a_end: int, b: object, b_
     words, offsets = a.word_ids, a.offsets
     for i in range(len(words) - 1, a_skip, -1):
         s = a_at + offsets[i][0]
-        if s < b_at + GUARD:
+        if s < b_at + guard:
             return None
-        if s <= a_end - GUARD and words[i] != words[i - 1] and offsets[i][0] >= offsets[i - 1][1] and s in starts:
+        if s <= a_end - guard and words[i] != words[i - 1] and offsets[i][0] >= offsets[i - 1][1] and s in starts:
             return i, starts[s]
     return None
 

@@ -25,12 +25,13 @@ PAD, NOVEL = 0, 1  # codes of the text's start (in contexts only) and of bytes t
 class Model:
     """Languages, the codes of bytes, the node of each three-code context, and bits[language][node * codes + code]."""
 
-    def __init__(self, samples: dict[str, list[bytes]], max_contexts: int = 16_000):
+    def __init__(self, samples: dict[str, list[bytes]], max_contexts: int = 16_000, table_bytes: int = 1 << 27):
         self.langs = sorted(samples)
         seen = np.unique(np.frombuffer(b"".join(x for v in samples.values() for x in v) or b"\0", np.uint8))
         self.code = np.full(256, NOVEL, np.int32)
         self.code[seen] = np.arange(2, 2 + len(seen))
         a = self.a = len(seen) + 2
+        max_contexts = min(max_contexts, max(a, table_bytes // (4 * a * max(1, len(self.langs)))))  # the model is broadcast
         stats = {lang: self._count(v) for lang, v in samples.items()}
         totals = [self._totals(stats, k) for k in range(ORDER + 1)]
         nodes: list[tuple[int, np.ndarray]] = [(0, np.zeros(1, np.int64))]  # order, contexts
@@ -125,18 +126,19 @@ def held_out_column(id_col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 4 == 2, F.lit(False))
 
 
-def learn(docs: DataFrame, sample_bytes: int = 400_000, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
-    """Learns from a bounded sample of labelled texts: of each language about sample_bytes of UTF-8, drawn by a hash of the id
-    from the documents that aren't held out; texts over an eighth of that aren't drawn.  Only the sample reaches the driver."""
+def learn(docs: DataFrame, sample_bytes: int = 400_000, max_langs: int = 256, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
+    """Learns from a bounded sample of labelled texts: of each language about sample_bytes of UTF-8, drawn by a hash of id and
+    text from the documents that aren't held out; texts over an eighth of that aren't drawn, repeated rows count once.  Of more
+    than max_langs languages, those with most text are learned.  Only the sample reaches the driver."""
     own = docs.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text"), F.col(id_col).alias("id"))
     own = own.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.octet_length("text") <= sample_bytes // 8) & (F.crc32(F.col("id").cast("string")) % 4 != 2))
-    sizes = {r["lang"]: r["n"] for r in own.groupBy("lang").agg(F.sum(F.octet_length("text")).alias("n")).collect() if r["n"]}
+    sizes = {r["lang"]: r["n"] for r in own.groupBy("lang").agg(F.sum(F.octet_length("text")).alias("n")).orderBy(F.desc("n"), "lang").limit(max_langs).collect() if r["n"]}
     if not sizes:
         return Model({})
     rate = F.create_map(*[F.lit(x) for k, n in sizes.items() for x in (k, min(1.0, sample_bytes / n))])
-    drawn = (F.xxhash64("id") % 1_000_003 + 1_000_003) % 1_000_003 < F.element_at(rate, F.col("lang")) * 1_000_003
+    drawn = (F.xxhash64("id", "text") % 1_000_003 + 1_000_003) % 1_000_003 < F.element_at(rate, F.col("lang")) * 1_000_003
     samples: dict[str, list[bytes]] = {k: [] for k in sizes}
-    for r in own.where(drawn).select("lang", "text", "id").collect():
+    for r in own.where(drawn).select("lang", "text").distinct().collect():
         samples[r["lang"]].append(r["text"].encode())
     return Model({k: sorted(v) for k, v in samples.items() if v})
 
@@ -146,7 +148,7 @@ def detect(docs: DataFrame, model: Model, text_col: str = "text", as_col: str =
 
     score is the share of 2^-bits that the best language has among all; bits is the best code length per byte.  A text that
     is null, empty or without letter is und with score 0; so is everything if no language was learned.  Ties go to the first
-    language by name.  Nothing but the text is looked at.
+    language by name.  Nothing but the text is looked at.  Columns of docs are kept; one that is called as_col is replaced.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 

@@ -45,6 +45,8 @@ def _encode(tokenizer: str, texts: list[str]) -> list[np.ndarray]:
 
         with open(tokenizer_path(tokenizer), "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+        if max(ranks.values()) >= 1 << 16:
+            raise ValueError(f"ids of {tokenizer} don't fit two bytes")
         _TIKTOKEN[tokenizer] = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})._core_bpe
     encode = _TIKTOKEN[tokenizer].encode_ordinary
     return [np.array(encode(x.encode("utf-8", "replace").decode()), np.uint16) for x in texts]
@@ -58,7 +60,8 @@ def training_order(docs: DataFrame, tokenizer: str = "byte_bpe_50k.tiktoken", en
     without padding; byte_offset is where write_shards puts the row, which pads to the fixed stride.  A null or empty text is
     one sequence of end_id alone; a null id is kept; equal rows are separate sequences; other columns aren't looked at; an
     empty table gives no row.  Ids of all sequences are written once to the shared folder, so that slots don't change when a
-    lost executor's work is done again; only a count for each task reaches the driver.
+    lost executor's work is done again; only a count for each task reaches the driver.  Ids have two bytes, so a vocabulary of
+    over 65,536 entries (or such an end_id) is refused.
     """
     _, out, total = _slotted(docs, Workspace(docs.sparkSession, "order"), tokenizer, end_id, seq_len, rows_per_shard, seed, id_col, text_col)
     return out.repartitionById(max(1, -(-total // rows_per_shard)), F.col("shard")).sortWithinPartitions("slot")
@@ -67,6 +70,9 @@ def training_order(docs: DataFrame, tokenizer: str = "byte_bpe_50k.tiktoken", en
 def _slotted(docs: DataFrame, ws: Workspace, tokenizer: str, end_id: int, seq_len: int, rows_per_shard: int, seed: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, int]:
     """The written table of sequences, its rows with slots (not yet sorted), and how many there are."""
 
+    if not 0 <= end_id < 1 << 16:
+        raise ValueError("end_id doesn't fit two bytes")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, n = TaskContext.get().partitionId(), 0
         for b in batches:

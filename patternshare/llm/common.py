@@ -33,10 +33,16 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 class Workspace:
-    """Tables written under the shared folder to cut lineage; a lost executor's part is recomputed and rewritten by Spark."""
+    """Tables written under the shared folder to cut lineage; a lost executor's part is recomputed and rewritten by Spark.
+
+    What a result is read from must outlive the operator; release_workspaces deletes it when the result has been used.
+    """
+
+    held: list[Workspace] = []
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.root, self.n = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}", 0
+        Workspace.held.append(self)
 
     def path(self, tag: str) -> str:
         self.n += 1
@@ -51,10 +57,20 @@ class Workspace:
 
     def drop(self, *tables: DataFrame) -> None:
         """Deletes tables that nothing returned depends on."""
-        jvm = self.spark.sparkContext._jvm
         for t in tables:
-            path = jvm.org.apache.hadoop.fs.Path(t._saved_at)
-            path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+            self._delete(t._saved_at)
+
+    def _delete(self, where: str) -> None:
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(where)
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def release_workspaces(since: int = 0) -> None:
+    """Deletes the tables of all workspaces opened after the first since: call it when what was read from them is written or
+    no longer wanted."""
+    for ws in Workspace.held[since:]:
+        ws._delete(ws.root)
+    del Workspace.held[since:]
 
 
 def running(ws: Workspace, df: DataFrame, order: list[Column], sums: dict[str, str], rows_per_task: int = 100_000) -> DataFrame:

@@ -77,6 +77,16 @@ def test_units_and_splices_are_exact():
     assert t.count_many(["x" * 3000]) == [len(t.t.encode("x" * 3000))] and t.widened
 
 
+def test_memory_of_units_is_bounded():
+    t = tokens.UnitTokenizer("byte_bpe_50k.json", memory=20_000)
+    rng = random.Random(5)
+    texts = ["".join(rng.choice("abcdefgh漢字") for _ in range(n)) for n in (10, 63, 200, 3000)] + [" ".join(rng.choice(WORDS) + str(rng.random()) for _ in range(50)) for _ in range(20)]
+    for x in texts:
+        assert t.count_many([x]) == [len(t.t.encode(x, add_special_tokens=False).ids)]
+        assert all(len(u) <= tokens.LONG_UNIT for u in t.counts) and t.held <= 20_000 + 50 * 800
+    assert t.guard > max(len(x.content) for x in t.t.get_added_tokens_decoder().values())
+
+
 def test_counts_of_odd_rows(odd, none):
     got = tokens.count_tokens(odd, chunk_chars=1000, overlap=64).collect()
     t = tokens.UnitTokenizer("byte_bpe_50k.json").t
@@ -294,7 +304,7 @@ def classes_by_hand(rows):
     return {i: (len(s), up[i]) for i, s in sets.items()}
 
 
-@pytest.mark.parametrize("limits", [{}, {"tile_shingles": 100, "tile_docs": 3}])
+@pytest.mark.parametrize("limits", [{}, {"tile_shingles": 100, "tile_docs": 3}, {"exact": True, "tile_docs": 7}])
 def test_classes(spark, odd, limits):
     rng = random.Random(9)
     rows = []
@@ -498,6 +508,8 @@ def leaks_by_hand(docs, items):
         w = plain(t)
         for k, s in items:
             v = plain(s)
+            if len(v) >= 5 and not grams(w).keys() & grams(v).keys():
+                continue
             for a in range(max(1, len(w) - len(v) + 1)):
                 x, y = grams(w[a : a + len(v)]), grams(v)
                 if x and y and (sim := sum((x & y).values()) / sum((x | y).values())) >= 0.75:
@@ -609,24 +621,37 @@ def test_pipeline(spark):
     import corpus_pipeline as p
 
     docs = spark.read.parquet(f"{D}/documents.parquet")
+    bench = [tuple(r) for r in spark.read.parquet(f"{D}/benchmark.parquet").collect()]
+    copied = docs.where("doc_id = 5").first()["text"]
     extra = [(10_001, "123 456", "en", "src0", 7), (10_002, None, None, None, None), (None, "a few words that have no name at all", "en", "src1", 30)]
+    extra += [(None, copied, "xx", "src1", 30), (3, "other words under the id of another document", "en", "src1", 30), (None, f"some words before {bench[0][1]} and after", "en", "src1", 30), (4, bench[1][1], "en", "src1", 30)]
     docs = docs.unionByName(spark.createDataFrame(extra, docs.schema)).unionByName(docs.where("doc_id < 3")).withColumn("found", F.lit("kept")).checkpoint()
     steps = [docs]
     for name, stage in p.STAGES:
         steps.append(stage(spark, steps[-1], D).checkpoint())
         if name != p.STAGES[-1][0]:
             assert steps[-1].columns == docs.columns
-    ids = [Counter(r[0] for r in s.select("doc_id").collect()) for s in steps]
-    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
-    assert set(ids[0]) - set(ids[1]) == {i for i, t in texts.items() if not re.search(r"[^\W\d_]", t or "")}
-    want = classes_by_hand([(i, t) for i, t in texts.items() if i is not None and i in ids[1]])
-    assert {i for i in ids[2] if i is not None} == {c for _, c in want.values()} and None in ids[2] and max(ids[2].values()) == 1
-    bench = [tuple(r) for r in spark.read.parquet(f"{D}/benchmark.parquet").collect()]
-    leaked = {i for i, _ in leaks_by_hand([(i, texts[i]) for i in ids[2]], bench)}
-    assert set(ids[2]) - set(ids[3]) == leaked
-    assert max(ids[4].values()) <= 2 and set(ids[4]) <= set(ids[3])
-    assert set(r[0] for r in steps[5].select("doc_id").collect()) == set(ids[4])
-    assert p.run(spark, D).count() > 0
+    rows = [Counter((r["doc_id"], r["text"]) for r in s.collect()) for s in steps[:5]]
+    assert rows[1] == Counter({k: n for k, n in rows[0].items() if re.search(r"[^\W\d_]", k[1] or "")})
+    told = {r["lang"] for r in steps[1].select("lang").collect()}
+    assert told <= {r["lang"] for r in docs.select("lang").collect()} - {None, "xx"}  # what was found, not what was stated
+    numbered = list(enumerate(rows[1].elements()))
+    group = classes_by_hand([(n, k[1]) for n, k in numbered])
+    groups = defaultdict(list)
+    for n, k in numbered:
+        groups[group[n][1]].append(k)
+    assert sum(rows[2].values()) == len(groups)
+    for members in groups.values():  # one of each group, with the least id if any has one
+        ids = [i for i, _ in members if i is not None]
+        assert sum((Counter(members) & rows[2]).values()) >= 1 and any((min(ids) if ids else None) == i and (i, t) in rows[2] for i, t in members)
+    leaked = {i for i, _ in leaks_by_hand(enumerate(t for _, t in rows[2].elements()), bench)}
+    assert rows[3] == Counter(k for n, k in enumerate(rows[2].elements()) if n not in leaked) and len(leaked) >= 2
+    assert set(rows[4]) <= set(rows[3]) and max(rows[4].values()) <= 2
+    assert {r[0] for r in steps[5].select("doc_id").collect()} == {i for i, _ in rows[4]}
+    n, before = p.run(spark, D).count(), len(common.Workspace.held)
+    assert n > 0
+    common.release_workspaces()
+    assert before and not common.Workspace.held
 
 
 def test_entry_lists_all():

@@ -3,36 +3,56 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame, which run() writes as Parquet in the shared folder and reads
 again as the next stage's docs.  All stages but the last return the columns of documents.  Stages hold for nulls, empty
 tables and repeated rows as the operators' docstrings say; extra columns are kept by all stages but the last.
+
+Stages that decide on rows give each row a number of its own first, so rows without doc_id, and rows that share one, are told
+apart; the number is written with the rows, since decisions are made in other jobs than the one that applies them.
 """
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from patternshare.llm import decontam, jaccard, langid, materialise, mixing
-from patternshare.llm.common import Workspace
+from patternshare.llm.common import Workspace, release_workspaces
+
+ROW = "pipeline_row"
+
+
+def numbered(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    return Workspace(spark, "rows").save(docs.withColumn(ROW, F.monotonically_increasing_id()), "numbered")
+
 
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str, keep: Sequence[str] | None = None) -> DataFrame:
+    """Documents whose text has a language, with that language as their lang, whatever they stated; keep: of these only.
 
-def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose text has letters (language ID rejects the others as und)."""
+    Language ID rejects texts without letters as und; they go.  A table without lang keeps its columns.
+    """
     found = langid.detect(docs, langid.learn(docs), as_col="pipeline_found")
-    return found.where(F.col("pipeline_found.lang_pred") != "und").select(*[found[f"`{c}`"] for c in docs.columns])
+    told = F.col("pipeline_found.lang_pred")
+    found = found.where(told != "und" if keep is None else told.isin(list(keep)))
+    return found.select(*[told.alias(c) if c == "lang" else found[f"`{c}`"] for c in docs.columns])
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: that whose doc_id names the group.  Of rows that repeat it, one stays; rows
-    without doc_id stay, as no group can be named after them."""
-    named = jaccard.classes(docs).where("doc_id is not null and component_id = doc_id").select(F.col("doc_id").alias("pipeline_id")).distinct()
-    kept = docs.join(named, docs.doc_id == named.pipeline_id, "left_semi")
-    return kept.dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null"))
+    """One document of each group of near copies: of rows with an id the one with the least id, whichever rows without id
+    there are; of rows that share it, and of groups without any id, the first row."""
+    rows = numbered(spark, docs)
+    groups = jaccard.classes(rows, id_col=ROW).select(ROW, F.col("component_id").alias("pipeline_group"))
+    groups = rows.select(ROW, F.col("doc_id").alias("pipeline_id")).join(groups, ROW)
+    first = groups.groupBy("pipeline_group").agg(F.min(F.struct(F.col("pipeline_id").isNull(), "pipeline_id", F.col(ROW).alias("r"))).alias("m"))
+    kept = Workspace(spark, "kept").save(first.select(F.col("m.r").alias("pipeline_kept")), "rows")
+    return rows.join(kept, rows[ROW] == kept.pipeline_kept, "left_semi").drop(ROW)
 
 
 def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no passage of the benchmark."""
-    leaks = decontam.leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    leaked = Workspace(spark, "leaked").save(leaks.select(F.col("doc_id").alias("pipeline_id")).distinct(), "ids")
-    return docs.join(leaked, docs.doc_id == leaked.pipeline_id, "left_anti")
+    rows = numbered(spark, docs)
+    leaks = decontam.leaks(rows, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), id_col=ROW)
+    leaked = Workspace(spark, "leaked").save(leaks.select(F.col(ROW).alias("pipeline_leak")).distinct(), "rows")
+    return rows.join(leaked, rows[ROW] == leaked.pipeline_leak, "left_anti").drop(ROW)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -51,8 +71,15 @@ ORACLE_SQL = None  # language ID and tokens can't be told in SQL; tests/llm hold
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ws = Workspace(spark, "pipeline")
+    """The stages in order, each one's result written; what a stage wrote on its way is deleted after that."""
+    kept = Workspace(spark, "pipeline")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    before = None
     for name, stage in STAGES[:-1]:
-        docs = ws.save(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        since = len(Workspace.held)
+        docs = kept.save(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        release_workspaces(since)
+        if before is not None:
+            kept.drop(before)
+        before = docs
     return STAGES[-1][1](spark, docs, sf_dir)

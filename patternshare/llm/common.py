@@ -41,7 +41,8 @@ class Workspace:
     held: list[Workspace] = []
 
     def __init__(self, spark: SparkSession, name: str):
-        self.spark, self.root, self.n = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}", 0
+        self.name = f"{name}-{uuid.uuid4().hex}"
+        self.spark, self.root, self.n = spark, f"{shared_dir(spark)}/{self.name}", 0
         Workspace.held.append(self)
 
     def path(self, tag: str) -> str:
@@ -60,6 +61,12 @@ class Workspace:
         for t in tables:
             self._delete(t._saved_at)
 
+    def release(self) -> None:
+        """Deletes all tables of the workspace."""
+        self._delete(self.root)
+        if self in Workspace.held:
+            Workspace.held.remove(self)
+
     def _delete(self, where: str) -> None:
         path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(where)
         path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
@@ -69,8 +76,7 @@ def release_workspaces(since: int = 0) -> None:
     """Deletes the tables of all workspaces opened after the first since: call it when what was read from them is written or
     no longer wanted."""
     for ws in Workspace.held[since:]:
-        ws._delete(ws.root)
-    del Workspace.held[since:]
+        ws.release()
 
 
 def running(ws: Workspace, df: DataFrame, order: list[Column], sums: dict[str, str], rows_per_task: int = 100_000) -> DataFrame:

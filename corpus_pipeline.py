@@ -10,21 +10,44 @@ apart; the number is written with the rows, since decisions are made in other jo
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import functools
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from patternshare.llm import decontam, jaccard, langid, materialise, mixing
-from patternshare.llm.common import Workspace, release_workspaces
+from patternshare.llm.common import Workspace
 
 ROW = "pipeline_row"
 
 
+_left: list[Workspace] = []  # opened by the last stages
+
+
+def tidy(stage: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """The stage, after deletion of the tables that earlier stages left and docs doesn't read."""
+
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str, **options: object) -> DataFrame:
+        read = docs.inputFiles() if _left else []
+        for ws in list(_left):
+            if not any(ws.name in path for path in read):
+                ws.release()
+                _left.remove(ws)
+        since = len(Workspace.held)
+        out = stage(spark, docs, sf_dir, **options)
+        _left.extend(Workspace.held[since:])
+        return out
+
+    return run
+
+
 def numbered(spark: SparkSession, docs: DataFrame) -> DataFrame:
     return Workspace(spark, "rows").save(docs.withColumn(ROW, F.monotonically_increasing_id()), "numbered")
 
 
+@tidy
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str, keep: Sequence[str] | None = None) -> DataFrame:
     """Documents whose text has a language, with that language as their lang, whatever they stated; keep: of these only.
 
@@ -36,6 +59,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str, keep: Sequence[s
     return found.select(*[told.alias(c) if c == "lang" else found[f"`{c}`"] for c in docs.columns])
 
 
+@tidy
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies: of rows with an id the one with the least id, whichever rows without id
     there are; of rows that share it, and of groups without any id, the first row."""
@@ -47,6 +71,7 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return rows.join(kept, rows[ROW] == kept.pipeline_kept, "left_semi").drop(ROW)
 
 
+@tidy
 def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no passage of the benchmark."""
     rows = numbered(spark, docs)
@@ -55,11 +80,13 @@ def without_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return rows.join(leaked, rows[ROW] == leaked.pipeline_leak, "left_anti").drop(ROW)
 
 
+@tidy
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents that the mix takes, whole, as often as it passes over them."""
     return mixing.repeat_taken(mixing.mix(docs), docs.columns)
 
 
+@tidy
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every training sequence at its slot, in shard files under the shared folder, and the rows read from them."""
     return materialise.written_order(docs)
@@ -71,14 +98,12 @@ ORACLE_SQL = None  # language ID and tokens can't be told in SQL; tests/llm hold
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages in order, each one's result written; what a stage wrote on its way is deleted after that."""
+    """The stages in order, each one's result written; what the stages wrote on their way is deleted as they go."""
     kept = Workspace(spark, "pipeline")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     before = None
     for name, stage in STAGES[:-1]:
-        since = len(Workspace.held)
         docs = kept.save(stage(spark, docs, sf_dir), name.replace(" ", "-"))
-        release_workspaces(since)
         if before is not None:
             kept.drop(before)
         before = docs

@@ -9,12 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .model import PatternQuery
-from .operators.execute import RunReport, run_strategy
+from .operators.compile import to_sql
+from .operators.execute import RunReport, answer_counts, run_strategy
 from .operators.statistics import collect_statistics
 from .plans.cost import CostModel, Statistics
 from .plans.refine import Options
 from .plans.rewrite import optimize_batch, seed_recovery
 from .sources.layouts import PredicateTablesLayout, PropertyLayout, TripleTableLayout
+from .sources.store import NOMINAL, WIDTH, PivotedLayout, experiment_store, pivot, units_sql
 from .sources.triples import base_table
 from .workload import DEFAULTS, Settings, make_batch
 
@@ -52,6 +54,8 @@ class SyntheticLayout(PredicateTablesLayout):
         return self.rows
 
     def as_kind(self):
+        if self.kind == "property":
+            return PivotedLayout(pivot(self.rows).persist())
         return TripleTableLayout(self.rows) if self.kind == "triple" else self
 
 
@@ -71,21 +75,110 @@ def plan_sweep(sweep: str, stats: Statistics, strategies: Iterable[str] = ("inde
     return out
 
 
-def run_sweep(spark: SparkSession, directory: str, sweep: str, values: Iterable | None = None, strategies: Iterable[str] = ("independent", "structure_only", "cost_aware"), kinds: Iterable[str] = ("predicate",), seed: int = 42) -> list[tuple[str, float, RunReport]]:
-    """Runs a sweep's batches; a report for each value, layout and strategy."""
+MAIN = ("independent", "structure_only", "cost_aware")
+
+
+def sweep_batch(sweep: str, value, m: int | None = None, seed: int = 42) -> list[PatternQuery]:
+    """A sweep's batch at a value, drawn from nominal sizes; m reduces it (the sweep of batch sizes has its own)."""
+    s = settings_of(sweep, value)
+    return make_batch(s if m is None or sweep == "batch_size" else replace(s, m=m), NOMINAL, seed)[0]
+
+
+def run_sweep(spark: SparkSession, directory: str, sweep: str, values: Iterable | None = None, strategies: Iterable[str] = MAIN, kinds: Iterable[str] = ("predicate",), m: int | None = None, width: int = WIDTH, seed: int = 42) -> list[tuple[str, float, RunReport]]:
+    """Runs a sweep's batches on the written store; a report for each layout, value and strategy."""
+    store = experiment_store(spark, directory, width)
     out = []
     for kind in kinds:
-        layout = SyntheticLayout(spark, directory, kind)
-        stats = synthetic_statistics(layout)
-        sizes = {p: n for p, (n, _, _) in stats.predicates.items()}
+        layout = store.layout(kind)
         for value in values or SWEEPS[sweep][1]:
-            batch, _ = make_batch(settings_of(sweep, value), sizes, seed)
-            for s in strategies:
-                out.append((sweep, float(value), run_strategy(batch, s, layout.as_kind(), stats)))
-        layout.rows.unpersist()
+            batch = sweep_batch(sweep, value, m, seed)
+            stats = store.statistics([p for q in batch for p in q.patterns])
+            out += [(sweep, float(value), run_strategy(batch, s, layout, stats, cold=True)) for s in strategies]
     return out
 
 
+def batch_counts(spark: SparkSession, directory: str, batch: list[PatternQuery], strategy: str, kind: str = "predicate", width: int = WIDTH, threads: int = 4) -> dict[str, int]:
+    """Answers of a batch on a layout of the written store under a strategy."""
+    store = experiment_store(spark, directory, width)
+    stats = store.statistics([p for q in batch for p in q.patterns])
+    got = answer_counts(optimize_batch(batch, stats, strategy), store.layout(kind), stats, threads=threads)
+    return {q.qid: got.get(q.qid, 0) for q in batch}
+
+
+def counts_query(kind: str, strategy: str, settings: Settings = DEFAULTS):
+    """(qid, n) of a batch of the settings (by default the published defaults: 100 queries of 6 patterns, 6 seeds)."""
+
+    def run(spark: SparkSession, directory: str) -> DataFrame:
+        got = batch_counts(spark, directory, make_batch(settings, NOMINAL)[0], strategy, kind)
+        return spark.createDataFrame(sorted(got.items()), "qid string, n long")
+
+    return run
+
+
+def _members_sql(batch: Iterable[PatternQuery], columns: str = "", family: str = "syn") -> str:
+    table = lambda p: f"SELECT s, o FROM {family} WHERE p = '{p}'"
+    return " UNION ALL ".join(f"SELECT {columns}'{q.qid}' AS qid, count(*) AS n FROM ({to_sql(q, table=table)})" for q in batch)
+
+
+def batch_sql(batch: Iterable[PatternQuery], width: int = WIDTH) -> str:
+    """DuckDB SQL of a batch's (qid, n), every query by itself."""
+    return f"WITH syn AS MATERIALIZED ({units_sql(width)}) {_members_sql(batch)}"
+
+
+def _totals_sql(value: str, families: dict[str, str], members: list[str]) -> str:
+    """DuckDB SQL of (value, strategy, answers): the members' counts summed by value, for each strategy alike."""
+    names = ", ".join(f"({s!r})" for s in MAIN)
+    made = ", ".join(f"{k} AS MATERIALIZED ({v})" for k, v in families.items())
+    return f"WITH {made}, every AS ({' UNION ALL '.join(members)}) SELECT {value}, strategy, CAST(sum(n) AS BIGINT) AS answers FROM every, (VALUES {names}) AS t(strategy) GROUP BY {value}, strategy"
+
+
+#: Values at which the registered sweeps run, with batches of SWEEP_M queries (batch_size: 10 and 20); run_sweep runs them whole.
+SWEEP_ENDS = {"batch_size": (10, 20), "seed_size": (1, 5), "kappa": (2, 4), "query_size": (5, 9), "alpha_min": (0.001, 0.04), "alpha_max": (0.005, 0.04)}
+SWEEP_M = 8
+
+
+def sweep_query(sweep: str):
+    """(value, strategy, answers): all answers of the batch at the sweep's ends under the three strategies."""
+
+    def run(spark: SparkSession, directory: str) -> DataFrame:
+        rows = [(float(v), s, sum(batch_counts(spark, directory, sweep_batch(sweep, v, SWEEP_M), s).values())) for v in SWEEP_ENDS[sweep] for s in MAIN]
+        return spark.createDataFrame(rows, "value double, strategy string, answers long")
+
+    return run
+
+
+def sweep_sql(sweep: str) -> str:
+    return _totals_sql("value", {"syn": units_sql()}, [_members_sql(sweep_batch(sweep, v, SWEEP_M), f"{float(v)}::DOUBLE AS value, ") for v in SWEEP_ENDS[sweep]])
+
+
+DATA_WIDTHS = (3, 9)  # about 3.2 and 9.5 million triples over 150,000 orders
+
+
+def data_size_query(spark: SparkSession, directory: str) -> DataFrame:
+    """(width, strategy, answers) of a batch over the smallest and the largest of the published data sizes."""
+    batch = sweep_batch("batch_size", SWEEP_M)
+    rows = [(w, s, sum(batch_counts(spark, directory, batch, s, width=w).values())) for w in DATA_WIDTHS for s in MAIN]
+    return spark.createDataFrame(rows, "width int, strategy string, answers long")
+
+
+def data_size_sql() -> str:
+    return _totals_sql("width", {f"syn{w}": units_sql(w) for w in DATA_WIDTHS}, [_members_sql(sweep_batch("batch_size", SWEEP_M), f"CAST({w} AS INT) AS width, ", f"syn{w}") for w in DATA_WIDTHS])
+
+
+def measures_query(spark: SparkSession, directory: str) -> DataFrame:
+    """Measures of a reduced default batch (20 queries) on the three layouts: times, shares, rows moved and saving."""
+    rows = []
+    batch = sweep_batch("batch_size", 20)
+    for kind in ("predicate", "triple", "property"):
+        store = experiment_store(spark, directory)
+        stats, alone = store.statistics([p for q in batch for p in q.patterns]), None
+        for s in MAIN:
+            r = run_strategy(batch, s, store.layout(kind), stats, cold=True, parse=True, measure=True)
+            alone = alone or r
+            rows.append((kind, s, r.n_queries, r.est_cost, r.cluster_s, r.exec_s, r.distribute_s, r.total_s, r.core_share, r.optimizer_share, r.saving(alone), r.rows_scanned, r.rows_shuffled, r.bytes_shuffled, r.answer_rows))
+    return spark.createDataFrame(rows, "layout string, strategy string, n_queries int, est_cost double, cluster_s double, exec_s double, distribute_s double, total_s double, core_share double, optimizer_share double, saving double, rows_scanned long, rows_shuffled long, bytes_shuffled long, answer_rows long")
+
+
 def data_size_layouts(spark: SparkSession, directory: str) -> Iterable[tuple[int, PropertyLayout]]:
     """The given tables with growing parts of lineitem (l_orderkey % 6 < m): the data-size experiment."""
     for m in range(1, 7):

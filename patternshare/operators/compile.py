@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -91,12 +91,12 @@ def evaluate(q: PatternQuery, layout: Layout, stats: Statistics | None = None) -
     return df.select(*q.select)
 
 
-def _conjunction_sql(ps: Sequence[TriplePattern], select: Sequence[str] | None = None) -> str:
+def _conjunction_sql(ps: Sequence[TriplePattern], select: Sequence[str] | None = None, table: Callable[[str], str] = predicate_sql) -> str:
     froms, wheres, at = [], [], {}
     for i, t in enumerate(ps):
         if not isinstance(t.p, Const):
             raise ValueError("SQL text needs constant predicates")
-        froms.append(f"({predicate_sql(t.p.lex)}) t{i}")
+        froms.append(f"({table(t.p.lex)}) t{i}")
         wheres.append(f"t{i}.o IS NOT NULL")
         for col, x in (("s", t.s), ("o", t.o)):
             ref = f"t{i}.{col}"
@@ -110,10 +110,10 @@ def _conjunction_sql(ps: Sequence[TriplePattern], select: Sequence[str] | None =
     return f"SELECT {cols} FROM {', '.join(froms)} WHERE {' AND '.join(wheres)}"
 
 
-def to_sql(q: PatternQuery | OptionalQuery, semantics: str = "independent") -> str:
-    """DuckDB SQL over the given tables."""
+def to_sql(q: PatternQuery | OptionalQuery, semantics: str = "independent", table: Callable[[str], str] = predicate_sql) -> str:
+    """DuckDB SQL over the given tables; for a basic query, table may give other SQL of a predicate's (s, o)."""
     if isinstance(q, PatternQuery):
-        return _conjunction_sql(q.patterns, q.select)
+        return _conjunction_sql(q.patterns, q.select, table)
     core_vars = variables(q.core)
     core = _conjunction_sql(q.core)
     new = [[v for v in variables(b) if v not in core_vars] for b in q.branches]

@@ -6,8 +6,9 @@ import time
 import uuid
 from collections.abc import Sequence
 from dataclasses import dataclass, field
+from multiprocessing.pool import ThreadPool
 
-from pyspark import StorageLevel
+from pyspark import StorageLevel, inheritable_thread_target
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -126,12 +127,9 @@ def run_bundle(q: Rewritten, layout: Layout, stats: Statistics | None = None, sh
 
 def default_folder(spark) -> str:
     """The folder that driver and executors share, from the session."""
-    conf = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not conf:
-        import tempfile
+    from ..sources.store import shared_folder
 
-        conf = "file://" + tempfile.mkdtemp(prefix="cores-")
-    return conf.rstrip("/")
+    return shared_folder(spark)
 
 
 def distribute(result: BundleResult, rule: str = "flag", answers: str = "bag") -> dict[str, DataFrame]:
@@ -157,11 +155,15 @@ def distribute(result: BundleResult, rule: str = "flag", answers: str = "bag") -
 
 def distribute_long(result: BundleResult) -> DataFrame:
     """(qid, row) of all members from one pass over the bundle's rows; row is a map of the member's variables."""
-    q = result.query
-    members = list(result.branches)
+    return spread_rows(result.long(), result.query)
+
+
+def spread_rows(long: DataFrame, q: Rewritten) -> DataFrame:
+    """(qid, row) of a bundle's rows with branch_id."""
+    members = list(q.branches)
     pairs = lambda m: [x for v in q.selects[m] for x in (F.lit(v), F.col(q.names[m][v]))]
     copies = F.array(*[F.when(F.col("branch_id") == i, F.struct(F.lit(m).alias("qid"), F.create_map(*pairs(m)).alias("row"))) for i, m in enumerate(members)])
-    return result.long().select(F.inline(F.filter(copies, lambda x: x.isNotNull())))
+    return long.select(F.inline(F.filter(copies, lambda x: x.isNotNull())))
 
 
 def run_batch(plan: SharingPlan, layout: Layout, stats: Statistics | None = None, share: str = "auto", rule: str = "flag", answers: str = "bag") -> tuple[dict[str, DataFrame], list[BundleResult]]:
@@ -224,6 +226,48 @@ def check_equivalence(batch: Sequence[PatternQuery | OptionalQuery], plan: Shari
     return True
 
 
+def answer_counts(plan: SharingPlan, layout: Layout, stats: Statistics | None = None, share: str = "auto", threads: int = 4) -> dict[str, int]:
+    """How many answers each query has: bundles run side by side from threads, each core counted before its branches are
+    planned, so that Spark knows its size, and released when its members have been answered."""
+
+    def one(q: Rewritten) -> dict[str, int]:
+        r = run_bundle(q, layout, stats, share)
+        try:
+            if r.held:
+                r.core.count()
+                r.branches = {m: compile_core(b, layout, stats, r.core) if b else r.core for m, b in q.branches.items()}
+            return {x["qid"]: x["n"] for x in counts(distribute(r)).collect()}
+        finally:
+            r.release()
+
+    out: dict[str, int] = {}
+    with ThreadPool(threads) as pool:
+        for part in pool.map(inheritable_thread_target(_session())(one), plan.queries, 1):
+            out |= part
+    for qid, (kept, _) in plan.same.items():
+        out[qid] = out[kept]
+    return out
+
+
+def stage_totals(spark, after: int = -1) -> tuple[int, int, int, int]:
+    """Of the stages with ids over after that the session still remembers: the last id, records read from files and caches,
+    records shuffled and bytes shuffled."""
+    sc = spark.sparkContext
+    new = sc._jvm.java.util.ArrayList
+    rows = sc._jsc.sc().statusStore().stageList(new(), False, False, sc._gateway.new_array(sc._jvm.double, 0), new())
+    last, read, records, size = after, 0, 0, 0
+    for i in range(rows.size()):  # newest first
+        x = rows.apply(i)
+        if x.stageId() <= after:
+            break
+        last = max(last, x.stageId())
+        if after >= 0:
+            read, records, size = read + x.inputRecords(), records + x.shuffleWriteRecords(), size + x.shuffleWriteBytes()
+        else:
+            break
+    return last, read, records, size
+
+
 @dataclass
 class RunReport:
     strategy: str
@@ -238,6 +282,9 @@ class RunReport:
     core_rows: int
     answer_rows: int
     answers: dict[str, int]
+    rows_scanned: int = 0
+    rows_shuffled: int = 0
+    bytes_shuffled: int = 0
 
     @property
     def total_s(self) -> float:
@@ -251,36 +298,67 @@ class RunReport:
     def optimizer_share(self) -> float:
         return (self.cluster_s + self.distribute_s) / self.total_s if self.total_s else 0.0
 
+    def saving(self, independent: RunReport) -> float:
+        """The share of the time without sharing that is saved."""
+        return 1 - self.total_s / independent.total_s if independent.total_s else 0.0
+
+
+def run_strategy(batch: Sequence[PatternQuery], name: str, layout: Layout, stats: Statistics, opts=None, share: str = "auto", k: int | None = None, cold: bool = False, parse: bool = False, measure: bool = False) -> RunReport:
+    """Optimizes and runs a batch, bundle after bundle, counting every query's answers.
 
-def run_strategy(batch: Sequence[PatternQuery], name: str, layout: Layout, stats: Statistics, opts=None, share: str = "auto", k: int | None = None) -> RunReport:
-    """Optimizes and runs a batch cold, bundle after bundle, counting every query's answers."""
+    cold: Spark's cached tables are dropped first (the system's file cache isn't).  parse: the rows of a bundle of several
+    members are held, and handing them back, one pass that filters and projects them to their members, is timed by itself as
+    distribute_s; otherwise rows go from branches to members in the job that makes them and distribute_s is 0.  measure: rows
+    read and shuffled are taken from Spark's stages.
+    """
     from ..plans.rewrite import optimize_batch
 
+    spark = _session()
+    if cold:
+        spark.catalog.clearCache()
+    seen, moved = stage_totals(spark)[0] if measure else 0, [0, 0, 0]
     materialize = name == "materialize"
     plan = optimize_batch(list(batch), stats, "cost_aware" if materialize else "independent" if name == "one_job" else name, opts, k)
     exec_s = core_s = dist_s = 0.0
     core_rows = 0
     answers: dict[str, int] = {}
+    clock = time.perf_counter
     if name == "one_job":
-        began = time.perf_counter()
+        began = clock()
         answers = {r["qid"]: r["n"] for r in one_job(batch, layout, stats).groupBy("qid").agg(F.count("*").alias("n")).collect()}
-        exec_s = time.perf_counter() - began
+        exec_s = clock() - began
     else:
         for q in plan.queries:
-            began = time.perf_counter()
+            began = clock()
             r = run_bundle(q, layout, stats, "table" if materialize and len(q.branches) > 1 else share)
             if r.held or materialize and len(q.branches) > 1:
                 core_rows += r.core.count()
-                core_s += time.perf_counter() - began
-            mid = time.perf_counter()
-            got = distribute(r)
-            dist_s += time.perf_counter() - mid
-            began2 = time.perf_counter()
-            answers |= {x["qid"]: x["n"] for x in counts(got).collect()}
-            exec_s += (mid - began) + (time.perf_counter() - began2)
+                core_s += clock() - began
+                r.branches = {m: compile_core(b, layout, stats, r.core) if b else r.core for m, b in q.branches.items()}
+            if parse and len(q.branches) > 1:
+                whole = r.long().persist(StorageLevel.MEMORY_AND_DISK)
+                r.held.append(whole)
+                whole.count()
+                exec_s += clock() - began
+                mid = clock()
+                handed = spread_rows(whole, q).groupBy("qid").agg(F.count("*").alias("n"))
+                answers |= {x["qid"]: x["n"] for x in handed.collect()}
+                dist_s += clock() - mid
+            else:
+                answers |= {x["qid"]: x["n"] for x in counts(distribute(r)).collect()}
+                exec_s += clock() - began
             r.release()
+            if measure:
+                seen, *more = stage_totals(spark, seen)
+                moved = [a + b for a, b in zip(moved, more, strict=True)]
         for qid, (kept, _) in plan.same.items():
-            answers[qid] = answers[kept]
+            answers[qid] = answers.get(kept, 0)
     for q in batch:
         answers.setdefault(q.qid, 0)
-    return RunReport(name, layout.name, plan.n_queries, plan.est_cost, plan.counters.pair_checks, plan.seconds, exec_s, dist_s, core_s, core_rows, sum(answers.values()), answers)
+    return RunReport(name, layout.name, plan.n_queries, plan.est_cost, plan.counters.pair_checks, plan.seconds, exec_s, dist_s, core_s, core_rows, sum(answers.values()), answers, *moved)
+
+
+def _session():
+    from pyspark.sql import SparkSession
+
+    return SparkSession.getActiveSession()

@@ -45,21 +45,28 @@ def merge_counts(old: DataFrame, delta: DataFrame, keys: list[str]) -> DataFrame
 
 def collect_statistics(triples: DataFrame, patterns: Iterable[TriplePattern], top: int = 100) -> Statistics:
     """What a batch's patterns need, in one round trip for each histogram: totals by predicate and counts of its constants."""
-    wanted = {(at, t.p.lex, x.lex) for t in patterns if isinstance(t.p, Const) for at, x in (("s", t.s), ("o", t.o)) if isinstance(x, Const)}
-    spark = triples.sparkSession
     stats = Statistics()
     for r in predicate_histogram(triples).collect():
         stats.predicates[r["p"]] = (r["n"], r["ndv_s"], r["ndv_o"])
     stats.total = sum(n for n, _, _ in stats.predicates.values())
+    count_constants(triples, patterns, stats)
+    return stats
+
+
+def count_constants(triples: DataFrame, patterns: Iterable[TriplePattern], stats: Statistics) -> None:
+    """Adds how often the patterns' constants stand at their ends, beside each predicate that has them and over all."""
+    patterns = list(patterns)
     for at, held in (("o", stats.objects), ("s", stats.subjects)):
-        mine = [(p, x) for a, p, x in wanted if a == at]
-        if mine:
-            asked = spark.createDataFrame(mine, f"p string, {at} string")
-            for r in triples.join(F.broadcast(asked), ["p", at]).groupBy("p", at).agg(F.count("*").alias("n")).collect():
+        consts = sorted({x.lex for t in patterns if isinstance(x := getattr(t, at), Const)})
+        if consts:
+            for r in triples.where(F.col(at).isin(consts)).groupBy("p", at).agg(F.count("*").alias("n")).collect():
                 held[r["p"], r[at]] = r["n"]
-            for p, x in mine:
-                held.setdefault((p, x), 0)
-    return stats
+                stats.terms[at, r[at]] = stats.terms.get((at, r[at]), 0) + r["n"]
+            for t in patterns:
+                if isinstance(x := getattr(t, at), Const):
+                    stats.terms.setdefault((at, x.lex), 0)
+                    if isinstance(t.p, Const):
+                        held.setdefault((t.p.lex, x.lex), 0)
 
 
 def save_stats(triples: DataFrame, path: str, top: int = 100, buckets: int = 64) -> None:

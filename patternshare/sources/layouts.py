@@ -66,7 +66,7 @@ class PredicateTablesLayout:
         return self._held[p]
 
     def names(self) -> list[str]:
-        return [p.name for p in PREDICATES.values() if not p.multi]
+        return list(PREDICATES)
 
     def scan(self, t: TriplePattern) -> DataFrame:
         if isinstance(t.p, Const):
@@ -126,7 +126,7 @@ def write_layout(triples: DataFrame, path: str, kind: str = "triple", copies: Se
             writer.partitionBy("p").parquet(f"{path}/{copy}")
         else:
             for p in [r["p"] for r in triples.select("p").distinct().collect()]:
-                spread.where(F.col("p") == p).select("s", "o").write.mode("overwrite").parquet(f"{path}/{p}")
+                spread.where(F.col("p") == p).select("s", "o").write.mode("overwrite").parquet(f"{path}/{p}" if len(copies) == 1 else f"{path}/{copy}/{p}")
 
 
 class WrittenTriples:

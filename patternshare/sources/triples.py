@@ -78,7 +78,13 @@ def _has(c: str, i: str, thr: str) -> str:
     return f"({c} * 7919 + {i} * 104729 + ({c} * {i} % 9973) * 31) % 10000 < 10 * {thr}"
 
 
-SYNTHETIC_SQL = "SELECT concat('customer/', c_custkey) AS s, v.p AS p, CAST(row_number() OVER (PARTITION BY v.p ORDER BY c_custkey) AS STRING) AS o FROM customer, (VALUES " + ", ".join(f"('P{i:02d}', {i}, {threshold(i)})" for i in range(1, 51)) + ") AS v(p, i, thr) WHERE " + _has("c_custkey", "v.i", "v.thr")
+def family_sql(table: str, s: str, c: str) -> str:
+    """DuckDB SQL of the family over a table: s names a subject, c is its number."""
+    kinds = ", ".join(f"('P{i:02d}', {i}, {threshold(i)})" for i in range(1, 51))
+    return f"SELECT {s} AS s, v.p AS p, CAST(row_number() OVER (PARTITION BY v.p ORDER BY {c}) AS STRING) AS o FROM {table}, (VALUES {kinds}) AS v(p, i, thr) WHERE " + _has(c, "v.i", "v.thr")
+
+
+SYNTHETIC_SQL = family_sql("customer", "concat('customer/', c_custkey)", "c_custkey")
 
 
 def load_table(spark: SparkSession, directory: str, name: str) -> DataFrame:
@@ -94,24 +100,28 @@ def items(lineitem: DataFrame) -> DataFrame:
     return lineitem.withColumn("l_rank", F.row_number().over(w))
 
 
-def synthetic_predicates(customer: DataFrame, ranges: int = 16) -> DataFrame:
-    """(s, p, o): which customers have which of 50 predicates is a function of their key; objects count them by key.
+def running_family(keys: DataFrame, ranges: int = 16) -> DataFrame:
+    """(s, p, o) of subjects (c long, s): which have which of 50 predicates is a function of c; objects count them by c.
 
-    The running count goes by ranges of the key: counts of (predicate, range) are small and their sums give each range its
-    start, so no task holds a whole predicate.
+    The running count goes by ranges of c: counts of (predicate, range) are small and their sums give each range its start,
+    so no task holds a whole predicate.
     """
     from pyspark.sql import Window
 
-    spark = customer.sparkSession
+    spark = keys.sparkSession
     kinds = spark.createDataFrame([(p, i + 1, threshold(i + 1)) for i, p in enumerate(SYNTHETIC)], "p string, i int, thr int")
-    rows = customer.select(F.col("c_custkey").alias("c")).crossJoin(F.broadcast(kinds)).where(_has("c", "i", "thr")).select("c", "p")
-    ends = customer.agg(F.min("c_custkey").alias("lo"), F.max("c_custkey").alias("hi"))
+    rows = keys.crossJoin(F.broadcast(kinds)).where(_has("c", "i", "thr")).select("c", "s", "p")
+    ends = keys.agg(F.min("c").alias("lo"), F.max("c").alias("hi"))
     rows = rows.crossJoin(F.broadcast(ends)).withColumn("r", F.floor((F.col("c") - F.col("lo")) * ranges / (F.col("hi") - F.col("lo") + 1))).drop("lo", "hi")
     counts = rows.groupBy("p", "r").agg(F.count("*").alias("n"))
     starts = counts.select("p", "r", (F.sum("n").over(Window.partitionBy("p").orderBy("r")) - F.col("n")).alias("start"))
     inside = F.row_number().over(Window.partitionBy("p", "r").orderBy("c"))
     out = rows.withColumn("k", inside).join(starts, ["p", "r"])
-    return out.select(F.concat(F.lit("customer/"), "c").alias("s"), "p", (F.col("k") + F.col("start")).cast("string").alias("o"))
+    return out.select("s", "p", (F.col("k") + F.col("start")).cast("string").alias("o"))
+
+
+def synthetic_predicates(customer: DataFrame, ranges: int = 16) -> DataFrame:
+    return running_family(customer.select(F.col("c_custkey").alias("c"), F.concat(F.lit("customer/"), "c_custkey").alias("s")), ranges)
 
 
 def base_table(spark: SparkSession, directory: str, name: str) -> DataFrame:
@@ -131,8 +141,8 @@ def predicate_rows(spark: SparkSession, directory: str, name: str) -> DataFrame:
     return df.select(F.expr(p.s).alias("s"), F.expr(p.o).alias("o"))
 
 
-def triples_of(spark: SparkSession, directory: str, predicates: list[str] | None = None, multi: bool = False) -> DataFrame:
-    """(s, p, o, o_kind, o_num, o_ts) of the predicates (all single-valued ones by default), a union that keeps duplicates.
+def triples_of(spark: SparkSession, directory: str, predicates: list[str] | None = None, multi: bool = True) -> DataFrame:
+    """(s, p, o, o_kind, o_num, o_ts) of the predicates (all by default), a union that keeps duplicates.
 
     A filter on p prunes the union to the parts that can match.
     """

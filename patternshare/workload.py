@@ -45,6 +45,7 @@ class Settings:
     amin: float = 0.01
     amax: float | None = None
     unshared: float = 0.1
+    constants: float = 0.1
 
 
 DEFAULTS = Settings()
@@ -63,8 +64,9 @@ def shape(kind: str, n: int, name: str = "v") -> list[tuple[str, str]]:
     raise ValueError(f"no {kind} of {n}")
 
 
-def mix_query(n: int, rng: random.Random, name: str = "v") -> list[tuple[str, str]]:
-    """A random split of n patterns into parts of random shape, joined by making subjects or objects of two parts the same."""
+def mix_query(n: int, rng: random.Random, name: str = "v", constants: float = 0.0) -> list[tuple[str, str]]:
+    """A random split of n patterns into parts of random shape, joined by making subjects or objects of two parts the same: one
+    variable, or with a probability of constants one object, a small number."""
     parts: list[list[tuple[str, str]]] = []
     left = n
     while left:
@@ -76,6 +78,10 @@ def mix_query(n: int, rng: random.Random, name: str = "v") -> list[tuple[str, st
     for part in parts[1:]:
         end = rng.randrange(2)
         here, there = rng.choice(out)[end], rng.choice(part)[end]
+        if end and constants and here.startswith("?") and rng.random() < constants:
+            const = str(rng.randint(1, 40))
+            out = [tuple(const if x == here else x for x in p) for p in out]
+            here = const
         out = out + [tuple(here if x == there else x for x in p) for p in part]
     return out
 
@@ -94,11 +100,12 @@ def assign_predicates(skeleton: Sequence[tuple[str, str]], amin: float, amax: fl
 
 
 def plant_seed(seed: Sequence[TriplePattern], rest: Sequence[TriplePattern], rng: random.Random) -> tuple[TriplePattern, ...]:
-    """The seed joined to a member's own rest at a random subject."""
+    """The seed joined to a member's own rest at a random subject or object."""
     if not rest:
         return tuple(seed)
-    here = rng.choice([p.s for p in seed])
-    there = rng.choice([p.s for p in rest])
+    end = rng.choice("so")
+    ends = [[getattr(p, end) for p in ps if isinstance(getattr(p, end), Var)] or [p.s for p in ps] for ps in (seed, rest)]
+    here, there = map(rng.choice, ends)
     if isinstance(here, Var) and isinstance(there, Var):
         rest = [p.map({there.name: here.name}) for p in rest]
     return (*seed, *rest)
@@ -115,20 +122,20 @@ def make_batch(settings: Settings, sizes: dict[str, int], seed: int = 42) -> tup
     for g in range(settings.kappa):
         size = min(settings.seed_size, settings.n)
         # the bound is on the seed's most selective pattern: one predicate near it, the others above
-        seed_ps = assign_predicates(mix_query(size, rng, f"s{g}_"), settings.amin, settings.amax, sizes, rng)
+        seed_ps = assign_predicates(mix_query(size, rng, f"s{g}_", settings.constants), settings.amin, settings.amax, sizes, rng)
         near = min(SYNTHETIC, key=lambda p: (abs(sizes.get(p, 0) / total - settings.amin * (1 + g / 10)), p))
         if near not in {p.p.lex for p in seed_ps}:
             seed_ps = (pattern(str(seed_ps[0].s), near, str(seed_ps[0].o)), *seed_ps[1:])
         group = set()
         for _ in range(min(per, shared - len(batch))):
-            rest = assign_predicates(mix_query(settings.n - size, rng, "r"), 0.0, settings.amax, sizes, rng, {p.p.lex for p in seed_ps}) if settings.n > size else ()
+            rest = assign_predicates(mix_query(settings.n - size, rng, "r", settings.constants), 0.0, settings.amax, sizes, rng, {p.p.lex for p in seed_ps}) if settings.n > size else ()
             ps = plant_seed(seed_ps, rest, rng)
             qid = f"Q{len(batch):03d}"
             batch.append(PatternQuery(qid, tuple(variables(ps)), ps))
             group.add(qid)
         planted.append(group)
     while len(batch) < settings.m:
-        ps = assign_predicates(mix_query(settings.n, rng, "u"), 0.0, settings.amax, sizes, rng)
+        ps = assign_predicates(mix_query(settings.n, rng, "u", settings.constants), 0.0, settings.amax, sizes, rng)
         batch.append(PatternQuery(f"Q{len(batch):03d}", tuple(variables(ps)), ps))
     return batch, planted
 

@@ -229,3 +229,34 @@ def test_imports_do_not_need_the_training_operators():
     for p in [*root.glob("patternshare/**/*.py"), root / "bench.py"]:
         if "llm" not in p.parts and p.exists():
             assert not re.search(r"\bllm\b", p.read_text()), p
+
+
+def test_experiments_on_written_layouts(spark):
+    """A small batch on all three layouts and strategies against SQL; measures come with it."""
+    from patternshare.experiments import MAIN, batch_sql
+    from patternshare.operators.execute import answer_counts
+    from patternshare.sources.store import NOMINAL, experiment_store, unpivot
+
+    batch, _ = make_batch(Settings(m=5, kappa=2, n=4, seed_size=2, constants=0.5), NOMINAL)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW orders AS SELECT * FROM '{D}/orders.parquet'")
+    want = dict(con.execute(batch_sql(batch)).fetchall())
+    store = experiment_store(spark, D)
+    stats = store.statistics([p for q in batch for p in q.patterns])
+    for kind, s in zip(("predicate", "triple", "property"), MAIN, strict=True):
+        got = answer_counts(optimize_batch(batch, stats, s), store.layout(kind), stats, threads=2)
+        assert {q.qid: got.get(q.qid, 0) for q in batch} == want, kind
+    assert experiment_store(spark, D).path == store.path
+    assert rows(unpivot(store.layout("property").rows).select("s", "p", "o")) == rows(store.triples())
+    alone, shared = (run_strategy(batch, s, store.layout("predicate"), stats, cold=True, parse=True, measure=True) for s in ("independent", "cost_aware"))
+    assert shared.answers == alone.answers == want and alone.saving(alone) == 0 and shared.rows_scanned > 0 and (shared.distribute_s > 0) == (shared.n_queries < 5)
+
+
+def test_constant_at_shared_ends_and_everywhere(spark):
+    import random
+
+    some = [mix_query(6, random.Random(i), constants=1.0) for i in range(20)]
+    assert any(not o.startswith("?") for q in some for _, o in q) and all(s.startswith("?") for q in some for s, _ in q)
+    t = spark.createDataFrame([("a", "P", "1"), ("b", "P", "2"), ("c", "Q", "1"), ("d", "R", "1")], "s string, p string, o string")
+    stats = collect_statistics(t, [pattern("?x", "P", "1")])
+    assert stats.sel_term("o", pattern("?x", "P", "1").o) == 0.75 and stats.objects["P", "1"] == 1

@@ -75,8 +75,8 @@ t AS (SELECT source, source_size, CASE WHEN sated THEN cap ELSE weight * ((budge
 o AS (SELECT d.doc_id, d.source, d.size, t.source_size, t.target, w.weight, coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.k, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS ahead
       FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source JOIN w ON d.source IS NOT DISTINCT FROM w.source),
 p AS (SELECT doc_id, source, weight, size, ahead + e * source_size AS begin, unnest(range(0, size, 16)) AS f FROM o, range(0, 2) AS r(e)),
-q AS (SELECT doc_id, least(16, size - f) AS words, CAST(begin + f + least(16, size - f) AS DOUBLE) / weight AS time, source, begin + f AS at FROM p),
-x AS (SELECT doc_id, words, coalesce(sum(words) OVER (ORDER BY time, source NULLS LAST, at ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM q),
+q AS (SELECT doc_id, least(16, size - f) AS words, CAST(begin + f + least(16, size - f) AS DOUBLE) / weight AS time, source, begin + f AS spot FROM p),
+x AS (SELECT doc_id, words, coalesce(sum(words) OVER (ORDER BY time, source NULLS LAST, spot ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM q),
 y AS (SELECT doc_id, sum(greatest(0, least(words, (SELECT floor(1.5::DOUBLE * sum(source_size)) FROM s) - before))) AS taken FROM x GROUP BY doc_id)
 SELECT o.doc_id, o.size, o.source_size, o.target, CAST(coalesce(y.taken, 0) AS BIGINT) AS taken FROM o LEFT JOIN y ON o.doc_id = y.doc_id
 """

@@ -87,6 +87,9 @@ def running(ws: Workspace, df: DataFrame, order: list[Column], sums: dict[str, s
     """
     df = ws.save(df, "rows")
     tasks = max(1, -(-df.count() // rows_per_task))
+    if tasks == 1:  # one range, which one task holds
+        all_before = Window.orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+        return df.select("*", *[F.coalesce(F.sum(c).over(all_before), F.lit(0)).alias(n) for n, c in sums.items()])
     ranged = ws.save(df.repartitionByRange(tasks, *order).withColumn("range_", F.spark_partition_id()), "ranges")
     each = ranged.groupBy("range_").agg(*[F.sum(c).alias(n) for n, c in sums.items()])
     before = Window.orderBy("range_").rowsBetween(Window.unboundedPreceding, -1)

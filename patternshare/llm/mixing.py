@@ -6,7 +6,7 @@ weight; the mix is the packets by finish time over all sources, cut at the budge
 
 The order is a global range sort, whose prefix sums tell where the budget ends.  Only packets that can lie near the cut need
 sorting: a pass over a document that ends before any possible cut is taken whole, one that begins after is not taken.  Sums of
-words by ranges of virtual time (a few thousand numbers, refined twice) tell which these are.
+words by ranges of virtual time (a few thousand numbers, refined once) tell which these are.
 """
 
 from __future__ import annotations
@@ -46,7 +46,7 @@ def source_targets(ws: Workspace, sums: DataFrame, weights: Sequence[float], sha
     return s.select("sk", "source_size", "weight", F.when(F.col("full"), F.col("cap")).otherwise(F.col("weight") * rest).alias("target"))
 
 
-def cut_times(served: DataFrame, budget: int, last: float, grid: int = 4096, rounds: int = 3) -> tuple[float, float]:
+def cut_times(served: DataFrame, budget: int, last: float, grid: int = 4096, rounds: int = 2) -> tuple[float, float]:
     """Virtual times between which the cut lies, for passes (start, finish, size): up to the first, even the words of all
     passes begun don't exceed the budget; up to the second, the words of passes that have finished reach it."""
     lo, hi = 0.0, last

@@ -5,6 +5,7 @@
    pair at Jaccard 0.75 shares no key with probability (1 - 0.75^5)^60 < 1e-7, and a component also joins pairs through others.
    In the exact mode all vertices are one candidate component, so that the tiles of step 3 meet every pair of sizes that fit:
    nothing is missed, at a cost that grows with the square of the vertices of a size band.
+   Batches link their own vertices first, so that keys are shuffled once and frequent ones send on one row a batch.
 3. A component of bounded shingle weight is one tile.  A heavier one is first contracted: vertices are compared with the least
    vertex of their buckets; what is left are pairs of vertices in different parts, compared in tiles by size band.
 4. In a tile, bitmaps bound the overlap of a pair from above: each bit that only one side has stands for a shingle that the
@@ -18,7 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Workspace, connected_components, mix64, shingles, sorted_groups, text_buffers, word_hashes
@@ -177,16 +178,14 @@ def classes(docs: DataFrame, percent: int = 75, size: int = 5, tile_shingles: in
     desc = ws.save(describe(own, size), "described")
     reps = desc.where("n > 0").groupBy("f1", "f2", "n").agg(F.min("id").alias("rep"), F.first("bands").alias("bands"))
     reps = ws.save(reps, "sets")
-    keys = reps.where("rep is not null").select("rep", F.explode("bands").alias("k"))
-    shared = ws.save(keys.groupBy("k").agg(F.min("rep").alias("m"), F.max("rep").alias("x")).where("m < x").select("k", "m"), "shared")
-    near = ws.save(keys.join(shared, "k").where("rep <> m").groupBy("rep", "m").agg(F.count("*").alias("shared")), "near")
+    near = ws.save(_bucket_links(reps.where("rep is not null").select("rep", "bands")), "near")
     comps = connected_components(near.selectExpr("rep a", "m b"), ws)
     named = comps if not exact else reps.where("rep is not null").selectExpr("rep id", "0L root").distinct()
     members = named.join(reps.selectExpr("rep id", "n"), "id").groupBy("root", "id").agg(F.max("n").alias("n"))
     members = ws.save(members, "members")
     weights = members.groupBy("root").agg(F.sum("n").alias("weight"), F.count("*").alias("docs"))
     weights = ws.save(weights.where(f"weight > {tile_shingles} or docs > {tile_docs}" if not exact else "true"), "heavy")
-    texts = own.join(members.selectExpr("id", "root"), "id").select("root", "id", "text")
+    texts = _maybe_members(own, members).join(members.selectExpr("id", "root"), "id").select("root", "id", "text")
     # rows of one id with one set are one vertex
     sets = with_sets(texts, size, ["root", "id"])
     if not weights.count():
@@ -205,6 +204,49 @@ def classes(docs: DataFrame, percent: int = 75, size: int = 5, tile_shingles: in
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
 
 
+def _bucket_links(bands: DataFrame) -> DataFrame:
+    """(rep, m): links of every vertex of (rep, bands) to another vertex of its buckets, so that a bucket is connected.
+
+    Vertices of one batch are linked to the least of them in a bucket, and only that one is sent on; across batches these are
+    linked to the least of all.  So keys are shuffled once, and a bucket that holds a third of all vertices sends on one row a batch.
+    """
+
+    def batch_least(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        lists = b.column(1)
+        k = lists.flatten().to_numpy(zero_copy_only=False)
+        rep = np.repeat(b.column(0).to_numpy(zero_copy_only=False), lists.value_lengths().to_numpy(zero_copy_only=False))
+        order = np.lexsort((rep, k))
+        k, rep = k[order], rep[order]
+        first = np.append(True, k[1:] != k[:-1])[: len(k)]
+        return k, rep, first, rep[np.flatnonzero(first)][np.cumsum(first) - 1]
+
+    def inside(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            _, rep, _, least = batch_least(b)
+            pairs = np.unique(np.stack([rep, least])[:, rep != least], axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in pairs], names=["rep", "m"])
+
+    def sent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            k, rep, first, _ = batch_least(b)
+            yield pa.RecordBatch.from_arrays([pa.array(k[first], pa.int64()), pa.array(rep[first], pa.int64())], names=["k", "rep"])
+
+    across = bands.mapInArrow(sent, "k long, rep long").withColumn("m", F.min("rep").over(Window.partitionBy("k"))).where("rep <> m")
+    return bands.mapInArrow(inside, "rep long, m long").union(across.select("rep", "m")).distinct()
+
+
+def _maybe_members(docs: DataFrame, members: DataFrame, bits: int = 1 << 24) -> DataFrame:
+    """Rows of docs whose id may be one of members: a bitmap of fixed size, at most bits / 64 broadcast rows, lets all members through.
+
+    It spares the texts of most others the shuffle of the join that follows; with many more members than bits it spares none.
+    """
+    spot = F.pmod(F.xxhash64("id"), F.lit(bits))
+    marked = members.select(spot.alias("h")).selectExpr("h div 64 word", "shiftleft(1L, cast(h % 64 as int)) mark")
+    marked = marked.groupBy("word").agg(F.bit_or("mark").alias("marks"))
+    rows = docs.withColumn("h", spot).join(F.broadcast(marked), F.expr("h div 64") == F.col("word"))
+    return rows.where("bit_get(marks, cast(h % 64 as int)) = 1").select(*docs.columns)
+
+
 def _heavy_links(ws: Workspace, sets: DataFrame, near: DataFrame, percent: int, tile_docs: int, partitions: int) -> DataFrame:
     """Links of components over the weight of a tile: contraction by bucket leaders, then tiles across the parts left."""
     lead = near.groupBy("rep").agg(F.min("m").alias("m"))

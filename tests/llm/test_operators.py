@@ -660,3 +660,36 @@ def test_entry_lists_all():
     names = e.queries()
     assert "pipeline" in names and all(sum(n.startswith(f"op{i}_") for n in names) == 1 for i in range(1, 11))
     assert set(e.oracle_sql()) <= set(names)
+
+
+def test_buckets_stay_connected_across_batches(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, [int(k) * 10 + b for b, k in enumerate(rng.integers(0, 40, 3))] + [-1] * (i % 3 == 0)) for i in range(300)]
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = [tuple(r) for r in jaccard._bucket_links(spark.createDataFrame(rows, "rep long, bands array<long>").repartition(5)).collect()]
+        none = jaccard._bucket_links(spark.createDataFrame([], "rep long, bands array<long>")).count()
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    of = dict(rows)
+    assert none == 0 and len(set(got)) == len(got)
+    assert all(a > b and set(of[a]) & set(of[b]) for a, b in got)
+    for key in {k for _, ks in rows for k in ks}:
+        inside = {i for i, ks in rows if key in ks}
+        reached, todo = {min(inside)}, [min(inside)]
+        while todo:
+            x = todo.pop()
+            new = {b if a == x else a for a, b in got if x in (a, b)} & inside - reached
+            reached |= new
+            todo += new
+        assert reached == inside
+
+
+def test_bitmap_lets_all_members_through(spark):
+    docs = spark.range(-500, 1500).selectExpr("id", "cast(id as string) text").union(spark.sql("select cast(null as long), 'x'"))
+    members = spark.range(0, 900, 3).selectExpr("id", "id root")
+    for bits, most in ((64, 2001), (1 << 20, 310)):
+        got = {r["id"] for r in jaccard._maybe_members(docs, members, bits).collect()}
+        assert set(range(0, 900, 3)) <= got and len(got) <= most
+    assert jaccard._maybe_members(docs, members.where("id < 0")).count() == 0

@@ -65,10 +65,13 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     there are; of rows that share it, and of groups without any id, the first row."""
     rows = numbered(spark, docs)
     groups = jaccard.classes(rows, id_col=ROW).select(ROW, F.col("component_id").alias("pipeline_group"))
-    groups = rows.select(ROW, F.col("doc_id").alias("pipeline_id")).join(groups, ROW)
+    groups = Workspace(spark, "groups").save(rows.select(ROW, F.col("doc_id").alias("pipeline_id")).join(groups, ROW), "rows")
     first = groups.groupBy("pipeline_group").agg(F.min(F.struct(F.col("pipeline_id").isNull(), "pipeline_id", F.col(ROW).alias("r"))).alias("m"))
     kept = Workspace(spark, "kept").save(first.select(F.col("m.r").alias("pipeline_kept")), "rows")
-    return rows.join(kept, rows[ROW] == kept.pipeline_kept, "left_semi").drop(ROW)
+    # those that go are far fewer than those that stay, so their numbers are what meets the whole rows
+    gone = groups.select(F.col(ROW).alias("pipeline_gone")).join(kept, F.col("pipeline_gone") == kept.pipeline_kept, "left_anti")
+    gone = Workspace(spark, "gone").save(gone, "rows")
+    return rows.join(gone, rows[ROW] == gone.pipeline_gone, "left_anti").drop(ROW)
 
 
 @tidy

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, Window
@@ -25,11 +26,31 @@ def term_histogram(triples: DataFrame, end: str = "o", top: int = 100) -> DataFr
 
 
 def rest_buckets(triples: DataFrame, end: str = "o", top: int = 100, buckets: int = 64) -> DataFrame:
-    """(p, bucket, lo, hi, n, ndv): terms that aren't among the most frequent, in equal-count ranges by text."""
-    counts = triples.groupBy("p", end).agg(F.count("*").alias("n"))
-    by_count = Window.partitionBy("p").orderBy(F.desc("n"), end)
-    rest = counts.withColumn("k", F.row_number().over(by_count)).where(F.col("k") > top)
-    rest = rest.withColumn("bucket", F.ntile(buckets).over(Window.partitionBy("p").orderBy(end)))
+    """(p, bucket, lo, hi, n, ndv): terms that aren't among the most frequent, in equal-count ranges by text.
+
+    Terms are range-sorted over all predicates and written to the shared folder with their range; a term's rank is its place
+    in the range plus the predicate's terms in the ranges before.  So no task holds a whole predicate.
+    """
+    from ..sources.store import shared_folder
+
+    spark = triples.sparkSession
+    where = f"{shared_folder(spark)}/term-ranges-{uuid.uuid4().hex}"
+    triples.groupBy("p", end).agg(F.count("*").alias("n")).write.parquet(f"{where}/counts")
+    counts = spark.read.schema(f"p string, {end} string, n long").parquet(f"{where}/counts")
+    best = F.row_number().over(Window.partitionBy("p").orderBy(F.desc("n"), end))
+    heavy = counts.withColumn("k", best).where(F.col("k") <= top).select(F.col("p").alias("p_"), F.col(end).alias("term_"))
+    rest = counts.join(heavy, (F.col("p") == F.col("p_")) & (F.col(end) == F.col("term_")), "left_anti")
+    rest.repartitionByRange("p", end).withColumn("r", F.spark_partition_id()).write.parquet(f"{where}/ranges")
+    rest = spark.read.schema(f"p string, {end} string, n long, r int").parquet(f"{where}/ranges")
+    per = rest.groupBy("p", "r").agg(F.count("*").alias("m"))
+    of_p = Window.partitionBy("p")
+    per = per.select("p", "r", (F.sum("m").over(of_p.orderBy("r")) - F.col("m")).alias("start"), F.sum("m").over(of_p).alias("all"))
+    place = F.row_number().over(Window.partitionBy("p", "r").orderBy(end)) - 1
+    rest = rest.withColumn("place", place).join(per, ["p", "r"]).withColumn("at", F.col("place") + F.col("start"))
+    # the first all % buckets of the buckets hold one term more than the others
+    rest = rest.withColumn("each", F.expr(f"all div {buckets}")).withColumn("long_", F.expr(f"all % {buckets} * (each + 1)"))
+    bucket = F.expr(f"1 + if(at < long_, at div (each + 1), all % {buckets} + (at - long_) div greatest(each, 1))").cast("int")
+    rest = rest.withColumn("bucket", bucket)
     return rest.groupBy("p", "bucket").agg(F.min(end).alias("lo"), F.max(end).alias("hi"), F.sum("n").alias("n"), F.count("*").alias("ndv"))
 
 

@@ -176,6 +176,27 @@ def test_written_layout_and_stats(spark, tmp_path):
     assert held.objects["segment", "BUILDING"] == collect_statistics(t, BATTERY_AB[0].patterns).objects["segment", "BUILDING"]
 
 
+def test_rest_buckets_are_equal_counts_by_text(spark):
+    from collections import Counter
+
+    from patternshare.operators.statistics import rest_buckets
+
+    rows = [("a", f"t{i % 37:03d}") for i in range(200)] + [("b", "x")] * 5 + [("c", f"u{i}") for i in range(3)] + [("d", "v"), ("d", "w"), ("d", "w")]
+    triples = spark.createDataFrame([("s", p, o) for p, o in rows], "s string, p string, o string").repartition(5)
+    for top, buckets in ((2, 4), (1, 8), (0, 3)):
+        want = set()
+        for p in "abcd":
+            n = Counter(o for q, o in rows if q == p)
+            rest = sorted(sorted(n, key=lambda o: (-n[o], o))[top:])
+            for i in range(buckets):
+                first = i * (len(rest) // buckets) + min(i, len(rest) % buckets)
+                part = rest[first : first + len(rest) // buckets + (i < len(rest) % buckets)]
+                if part:
+                    want.add((p, i + 1, part[0], part[-1], sum(n[o] for o in part), len(part)))
+        assert {tuple(r) for r in rest_buckets(triples, "o", top, buckets).collect()} == want
+    assert rest_buckets(triples.where("p = 'none'"), "o").count() == 0
+
+
 def test_streams(spark, tmp_path):
     from patternshare.streaming.stream import BatchCollector, distinct_matches, events_stream, run_bundle_stream, windowed_counts
 

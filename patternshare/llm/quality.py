@@ -12,10 +12,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
-from .common import WHITE, text_buffers, word_hashes
+from .common import WHITE, Workspace, text_buffers, word_hashes
 
 HASHES, KEPT, META = 1 << 15, 1024, 256
 _CLASS = np.zeros((256, 4), np.float32)
@@ -169,21 +169,23 @@ class CoTrained:
         return np.concatenate([sigmoid(self.join.logit(c))[:, None], sigmoid(c)], 1)
 
 
-def fit(docs: DataFrame, labels: DataFrame, targets: tuple[str, ...] = ("quality", "toxic"), sample: int = 4000, pool: int = 3000) -> dict[str, CoTrained]:
-    """Fits on bounded samples drawn by a hash of doc_id: about sample labelled documents and pool documents without label.
+def draw(docs: DataFrame, labels: DataFrame, targets: tuple[str, ...], sample: int, pool: int) -> list[Row]:
+    """Feature rows (w, c, f, m, id, labels) of a sample of labelled and one of unlabelled documents, drawn by a hash of id and
+    text: about sample and pool of them, at most a quarter more.
 
-    Features are made where the documents are; only feature rows of the samples reach the driver.  Labels that are null or
-    neither 0 nor 1 don't count; of several rows of one doc_id the least label is taken.
+    Features are made where the documents are; only those of the samples reach the driver.  Equal rows are drawn once, so
+    neither an id nor a text that is repeated without end fills the samples.
     """
-    spot = (F.xxhash64("doc_id", F.lit(17)) % 1_000_003 + 1_000_003) % 1_000_003
+    spot = F.pmod(F.xxhash64("doc_id", "text", F.lit(17)), F.lit(1_000_003))
     clean = labels.where("doc_id is not null").groupBy("doc_id").agg(*[F.min(F.when(F.col(t).isin(0, 1), F.col(t))).alias(t) for t in targets])
     n_labels, n_docs = clean.count(), docs.count()
     cut = lambda n, most: F.lit(int(1_000_003 * min(1.0, most / max(1, n))))
-    mine = docs.select("doc_id", "text", "lang", "source", "n_chars").withColumn("spot", spot)
-    wide = F.greatest(cut(n_labels, sample), cut(n_docs, 2 * pool))
-    known = clean.withColumn("known", F.lit(1)).where(spot < wide)
-    rows = mine.where(F.col("spot") < wide).join(known, "doc_id", "left")
-    rows = rows.where((F.col("known").isNotNull() & (F.col("spot") < cut(n_labels, sample))) | (F.col("known").isNull() & (F.col("spot") < cut(n_docs, pool))))
+    mine = docs.select("doc_id", F.col("text").cast("string").alias("text"), "lang", "source", "n_chars")
+    mine = mine.withColumn("spot", spot).withColumn("tie", F.xxhash64("doc_id", "text", "lang", "source", "n_chars", F.lit(18)))
+    rows = mine.where(F.col("spot") < F.greatest(cut(n_labels, sample), cut(n_docs, pool)))
+    rows = rows.join(clean.withColumn("known", F.lit(1)), "doc_id", "left")
+    known = F.col("known").isNotNull()
+    rows = rows.where(F.col("spot") < F.when(known, cut(n_labels, sample)).otherwise(cut(n_docs, pool)))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -197,9 +199,23 @@ def fit(docs: DataFrame, labels: DataFrame, targets: tuple[str, ...] = ("quality
                         counts.append(np.minimum(count[cuts[i] : cuts[i + 1]], 65535).astype(np.uint16).tobytes())
                         forms.append(form[i].tobytes())
                 m = meta_features(*(part.column(k).to_pylist() for k in (1, 2, 3))).astype(np.float16)
-                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.binary()) for x in (words, counts, forms, [x.tobytes() for x in m])), *part.columns[4:]], names=["w", "c", "f", "m", "id", *targets])
+                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.binary()) for x in (words, counts, forms, [x.tobytes() for x in m])), *part.columns[4:]], names=["w", "c", "f", "m", "id", *targets, "known", "spot", "tie"])
+
+    given = rows.select("text", "lang", "source", "n_chars", "doc_id", *[F.col(t).cast("int").alias(t) for t in targets], "known", "spot", "tie")
+    made = given.mapInArrow(features, "w binary, c binary, f binary, m binary, id long, " + ", ".join(f"{t} int" for t in targets) + ", known int, spot long, tie long")
+    drawn = Workspace(docs.sparkSession, "quality").save(made.dropDuplicates(["id", "spot", "tie"]), "drawn")
+    got = []
+    for told, most in ((known, sample), (~known, pool)):
+        got += drawn.where(told).orderBy("spot", "tie").limit(most + most // 4).collect()
+    return got
+
 
-    got = rows.select(F.col("text").cast("string"), "lang", "source", "n_chars", "doc_id", *[F.col(t).cast("int").alias(t) for t in targets]).mapInArrow(features, "w binary, c binary, f binary, m binary, id long, " + ", ".join(f"{t} int" for t in targets)).collect()
+def fit(docs: DataFrame, labels: DataFrame, targets: tuple[str, ...] = ("quality", "toxic"), sample: int = 4000, pool: int = 3000) -> dict[str, CoTrained]:
+    """Fits a model for each target on the bounded samples of draw.
+
+    Labels that are null or neither 0 nor 1 don't count; of several rows of one doc_id the least label is taken.
+    """
+    got = draw(docs, labels, targets, sample, pool)
     got.sort(key=lambda r: (r["id"] is None, r["id"] or 0, r["w"]))
     doc = np.repeat(np.arange(len(got)), [len(r["w"]) // 2 for r in got])
     bucket, count = (np.frombuffer(b"".join(r[c] for r in got), np.uint16).astype(np.int64) for c in ("w", "c"))

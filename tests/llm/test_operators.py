@@ -611,6 +611,11 @@ def test_quality(spark, odd, none):
     rows = quality.score(odd, models).collect()
     assert len(rows) == 9 and all(0 <= r["quality"] <= 1 for r in rows)
     unlearned = quality.score(odd, quality.fit(odd, lab.limit(0))).collect()
+    copies = df.union(df.where("doc_id in (7, 350)").withColumn("k", F.explode(F.sequence(F.lit(1), F.lit(500)))).drop("k"))
+    drawn = quality.draw(copies, lab, ("quality", "toxic"), 4000, 3000)
+    assert len(drawn) == df.count() and len({r["id"] for r in drawn}) == df.select("doc_id").distinct().count()
+    others = spark.range(3000).selectExpr("7L doc_id", "string(id) text", "'en' lang", "'bad' source", "100L n_chars")
+    assert 0 < len(quality.draw(df.unionByName(others), lab, ("quality", "toxic"), 100, 80)) <= 125 + 100
     assert {r["quality"] for r in unlearned} == {0.5} and quality.score(none, models).count() == 0
 
 
